@@ -242,6 +242,6 @@ e as (select doc_id, len(items) n, unnest(items) x from s),
 p as (select a.doc_id a, b.doc_id b, a.n an, b.n bn, count(*) k from e a join e b on a.x = b.x and a.doc_id < b.doc_id group by all),
 l as (select a, b from p where 100 * k >= {PERCENT} * (an + bn - k)),
 sym as (select a, b from l union all select b, a from l),
-r(node, at) as (select doc_id, doc_id from s union select r.node, sym.b from r join sym on sym.a = r.at),
-c as (select node, min(at) component_id from r group by node)
+r(node, seen) as (select doc_id, doc_id from s union select r.node, sym.b from r join sym on sym.a = r.seen),
+c as (select node, min(seen) component_id from r group by node)
 select doc_id, len(items)::bigint n_shingles, component_id, doc_id = component_id kept from s join c on node = doc_id"""
