@@ -6,11 +6,12 @@ over each set; bands of full minima make candidates; of each minimum the low
 bits of an exclusive or and corrected for chance agreement, estimates the
 similarity of a candidate pair. What stays is confirmed on the full sets.
 
-Texts of one word sequence are one class and are never paired. In a bucket
-all classes are first compared with its smallest one; classes that then share
+Texts of one word sequence are one class and are never paired. Each
+class is first compared with the heaviest lead of its buckets; classes that then share
 a component need no further test, and every pair of different components of
 a bucket is compared afterwards, so no candidate is lost and no group of
-copies is expanded into pairs.
+copies is expanded into pairs. The lead of a bucket is its member with the
+most company in all its buckets, which is near the middle of its copies.
 
 Edge cases: texts without words have an empty set and link with nothing;
 texts of fewer words than a shingle are one shingle; rows without id link
@@ -37,10 +38,13 @@ from .components import components
 SHINGLE = 5
 #: Links have 100 * intersection >= PERCENT * union.
 PERCENT = 75
-PERMS, ROWS, BITS = 128, 4, 4
-BANDS, LONGS = PERMS // ROWS, PERMS * BITS // 64
-#: Pairs of a lower estimate go unconfirmed: five standard errors below the least similarity of a link.
-LEAST_ESTIMATE = 0.55
+PERMS, BITS = 512, 2
+BANDS, ROWS = 32, 4
+LONGS = PERMS * BITS // 64
+#: Pairs of a lower estimate go unconfirmed: over four standard errors below the least similarity of a link.
+LEAST_ESTIMATE = 0.65
+#: Turns in which each text is compared with the heaviest lead of its buckets, before all pairs that are left.
+LEAD_ROUNDS = 2
 #: Pairs of one class that a salt is to hold.
 SALT_ROWS = 64
 
@@ -92,7 +96,7 @@ def packed(mins: np.ndarray) -> np.ndarray:
 
 def band_keys(mins: np.ndarray) -> np.ndarray:
     """(texts, BANDS) keys of the bands."""
-    rows = mins.astype(np.uint64).reshape(BANDS, ROWS, -1)
+    rows = mins[: BANDS * ROWS].astype(np.uint64).reshape(BANDS, ROWS, -1)
     key = np.arange(1, BANDS + 1, dtype=np.uint64)[:, None] * np.uint64(0x9E3779B97F4A7C15) + np.zeros(mins.shape[1], np.uint64)
     for i in range(ROWS):
         key = _mix(key + rows[:, i])
@@ -153,12 +157,13 @@ def full_sets(docs: DataFrame) -> DataFrame:
 
 def estimate(a: str, b: str) -> Column:
     """Similarity of two packed signatures, corrected for lanes that agree by chance."""
-    lane = int("1" * (64 // BITS), 16)
+    lane = sum(1 << i for i in range(0, 64, BITS))
+    lane -= (lane >> 63) << 64  # as a signed long
     unlike = F.lit(0)
     for i in range(LONGS):
         x = F.col(a)[i].bitwiseXOR(F.col(b)[i])
-        x = x.bitwiseOR(F.shiftrightunsigned(x, 1))
-        x = x.bitwiseOR(F.shiftrightunsigned(x, 2))
+        for step in range(1, BITS):
+            x = x.bitwiseOR(F.shiftrightunsigned(F.col(a)[i].bitwiseXOR(F.col(b)[i]), step))
         unlike = unlike + F.bit_count(x.bitwiseAND(F.lit(lane).cast("long")))
     chance = 1.0 / (1 << BITS)
     return ((1 - unlike / PERMS) - chance) / (1 - chance)
@@ -193,26 +198,45 @@ def near_groups(docs: DataFrame) -> DataFrame:
         full.groupBy("k1", "k2").agg(F.min("doc_id").alias("id"), F.first("n_shingles").alias("n"), F.first("sig").alias("sig"), F.first("bands").alias("bands")), "classes"
     )
     members = classes.select(F.col("id"), F.explode("bands").alias("bucket"))
-    buckets = common.staged(members.groupBy("bucket").agg(F.min("id").alias("lead"), F.count("*").alias("many")).where("many > 1"), "buckets")
-    in_buckets = common.staged(members.join(buckets, "bucket").select("bucket", "lead", "id"), "bucket-members")
+    shared = common.staged(members.groupBy("bucket").agg(F.count("*").alias("many")).where("many > 1"), "shared-buckets")
+    held = common.staged(members.join(shared, "bucket"), "bucket-members")
+    # A text at the middle of its copies meets more of them in its buckets than any of them does.
+    weights = held.groupBy("id").agg(F.sum("many").alias("weight"))
+    own = common.staged(held.select("bucket", "id").join(weights, "id").withColumn("comp", F.col("id")), "bucket-weights")
     side = lambda p: classes.select(F.col("id").alias(p), F.col("n").alias(f"{p}_n"), F.col("sig").alias(f"{p}_sig"))
-    first = in_buckets.where("lead <> id").select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
-    tested = common.staged(first.join(side("b"), "b").join(side("a"), "a").where(_alike("a", "b")).select("a", "b"), "first-pairs")
-    links = common.staged(confirmed(docs, tested), "first-links")
-    groups = components(links)
+    tested = links = None
+    groups = own.select(F.col("id").alias("node"), F.col("comp").alias("component")).distinct()
+    for turn in range(LEAD_ROUNDS):
+        top = own.groupBy("bucket").agg(F.max(F.struct("weight", -F.col("id"), "comp")).alias("top"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
+        top = common.staged(top.select("bucket", F.col("top.weight").alias("lead_weight"), (-F.col("top.col2")).alias("lead"), F.col("top.comp").alias("lead_comp")), f"leads-{turn}")
+        pairs = own.join(top, "bucket").where("comp <> lead_comp").groupBy(F.col("id").alias("b")).agg(F.max(F.struct("lead_weight", -F.col("lead"))).alias("best"))
+        pairs = pairs.select((-F.col("best.col2")).alias("a"), "b")
+        alike = pairs.join(side("b"), "b").join(side("a"), "a").where(_alike("a", "b")).select("a", "b")
+        alike = common.staged(alike if tested is None else alike.join(tested, ["a", "b"], "left_anti"), f"pairs-{turn}")
+        if alike.isEmpty():
+            break
+        good = common.staged(confirmed(docs, alike), f"links-{turn}")
+        tested = alike if tested is None else tested.unionByName(alike)
+        links = good if links is None else links.unionByName(good)
+        groups = components(links)
+        own = own.drop("comp").join(groups.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("component", "id")).drop("component")
+        own = common.staged(own, f"bucket-groups-{turn}")
 
     # What the leads left apart: all pairs of different components within a bucket.
-    own = in_buckets.join(groups.withColumnRenamed("node", "id"), "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("comp"))
-    own = common.staged(own, "bucket-groups")
     split = own.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("bucket")
-    wide = own.join(common.staged(split, "split-buckets"), "bucket", "left_semi").join(classes.select("id", "n", "sig"), "id")
+    wide = own.join(common.staged(split, "split-buckets"), "bucket", "left_semi").join(classes.select("id", "n", "sig", "bands"), "id")
     wide = common.staged(wide, "split-members")
-    named = lambda p: wide.select("bucket", F.col("id").alias(p), F.col("comp").alias(f"{p}_comp"), F.col("n").alias(f"{p}_n"), F.col("sig").alias(f"{p}_sig"))
-    rest = named("a").join(named("b"), "bucket").where((F.col("a_comp") != F.col("b_comp")) & (F.col("a") < F.col("b")) & _alike("a", "b"))
-    rest = common.staged(rest.select("a", "b").distinct().join(tested, ["a", "b"], "left_anti"), "rest-pairs")
+    named = lambda p: wide.select("bucket", F.col("id").alias(p), *[F.col(c).alias(f"{p}_{c}") for c in ("comp", "n", "sig", "bands")])
+    once = F.array_min(F.array_intersect("a_bands", "b_bands")) == F.col("bucket")  # of the buckets that two texts share, one
+    rest = named("a").join(named("b"), "bucket").where((F.col("a_comp") != F.col("b_comp")) & (F.col("a") < F.col("b")) & _alike("a", "b") & once)
+    rest = rest.select("a", "b")
+    if tested is not None:
+        both = tested.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+        rest = rest.join(both, ["a", "b"], "left_anti")
+    rest = common.staged(rest, "rest-pairs")
     if not rest.isEmpty():
-        links = links.unionByName(common.staged(confirmed(docs, rest), "rest-links"))
-        groups = components(links)
+        good = common.staged(confirmed(docs, rest), "rest-links")
+        groups = components(good if links is None else links.unionByName(good))
     ends = classes.select("k1", "k2", "id").join(groups.withColumnRenamed("node", "id"), "id", "left").select("k1", "k2", F.coalesce("component", "id").alias("component"))
     ends = common.staged(ends, "class-groups")
     joined = rows.select("doc_id", "k1", "k2", "n_shingles").join(ends, ["k1", "k2"], "left")
