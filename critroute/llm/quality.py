@@ -18,9 +18,11 @@ they are; an empty table gives an empty result.
 
 from __future__ import annotations
 
-import zlib
+import operator
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -31,42 +33,64 @@ from . import common
 
 #: The bound of the labelled sample.
 TRAIN_ROWS = 8_000
-BUCKETS, DIM, EPOCHS, BATCH, RATE = 1 << 16, 8, 6, 32, 2.0
+BUCKET_BITS, DIM, EPOCHS, BATCH, RATE = 16, 8, 6, 32, 2.0
+BUCKETS = 1 << BUCKET_BITS
 #: Few examples are passed over more often, up to so many steps or passes.
 LEAST_STEPS, MOST_EPOCHS = 600, 60
 GRAMS = (3, 4)
 THRESHOLD = 0.3
-#: Distinct words whose numbers a scoring task remembers before it starts afresh.
-MEMORY = 300_000
+#: Texts whose distinct words are scored at once.
+TEXTS = 500
 
 
-def word_features(word: str) -> list[int]:
-    """Hashed ids of a word and of its character n-grams."""
-    marked = f"<{word}>"
-    grams = {marked[i : i + n] for n in GRAMS for i in range(max(1, len(marked) - n + 1))} if len(word) < 200 else {word[:3], word[-3:]}
-    return [zlib.crc32(x.encode("utf-8", "replace")) % BUCKETS for x in (marked, *sorted(grams))]
+_STEP, _SPREAD = np.uint64(0x100000001B3), np.uint64(0x9E3779B97F4A7C15)
+
+
+def _bucket(h: np.ndarray) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(29))) * _SPREAD
+    return (h >> np.uint64(64 - BUCKET_BITS)).astype(np.int64)
+
+
+def hashed_words(words: list[str]) -> tuple[np.ndarray, list[tuple[np.ndarray, np.ndarray]], np.ndarray]:
+    """For marked words end to end: their starts, (ids, valid) of each n-gram length at each character, ids of whole words."""
+    sizes = np.fromiter(map(len, words), np.int64, len(words)) + 2
+    starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+    ends = starts + sizes
+    c = np.frombuffer(("<" + "><".join(words) + ">").encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+    at = np.arange(len(c))
+    end_of = np.repeat(ends, sizes)
+    grams, h = [], c.copy()
+    for n in range(2, max(GRAMS) + 1):
+        h[: len(c) - n + 1] = h[: len(c) - n + 1] * _STEP + c[n - 1 :]
+        if n in GRAMS:
+            grams.append((_bucket(h + np.uint64(n)), at + n <= end_of))
+    place = (at - np.repeat(starts, sizes)).astype(np.uint64)
+    mixed = (c + place * _SPREAD) * _STEP
+    whole = np.add.reduceat((mixed ^ (mixed >> np.uint64(31))) * _SPREAD, starts)
+    return starts, grams, _bucket(whole + np.uint64(1))
 
 
 #: The feature of a word that repeats its predecessor.
-AGAIN = zlib.crc32(b"\x00again") % BUCKETS
+AGAIN = 0
 
 
 def text_features(text: str) -> tuple[np.ndarray, np.ndarray]:
     """Distinct feature ids of a text and their weights in its average."""
     words = text.split()
-    sums: dict[int, float] = {}
-    counts: dict[str, int] = {}
-    for w in words:
-        counts[w] = counts.get(w, 0) + 1
-    for w, n in counts.items():
-        ids = word_features(w)
-        for i in ids:
-            sums[i] = sums.get(i, 0.0) + n / len(ids)
-    again = sum(a == b for a, b in zip(words, words[1:], strict=False))
-    if again:
-        sums[AGAIN] = sums.get(AGAIN, 0.0) + again
-    total = max(len(words), 1)
-    return np.fromiter(sums, np.int32, len(sums)), np.fromiter(sums.values(), np.float32, len(sums)) / total
+    if not words:
+        return np.empty(0, np.int32), np.empty(0, np.float32)
+    counts = Counter(words)
+    starts, grams, whole = hashed_words(list(counts))
+    n = np.fromiter(counts.values(), np.float64, len(counts))
+    features = 1 + sum(np.add.reduceat(valid.astype(np.int64), starts) for _, valid in grams)
+    share = n / features
+    sums = np.bincount(whole, share, BUCKETS)
+    sizes = np.diff(np.append(starts, len(grams[0][0])))
+    for ids, valid in grams:
+        sums += np.bincount(ids, np.repeat(share, sizes) * valid, BUCKETS)
+    sums[AGAIN] += sum(map(operator.eq, words, words[1:]))
+    used = np.flatnonzero(sums)
+    return used.astype(np.int32), (sums[used] / len(words)).astype(np.float32)
 
 
 @dataclass(frozen=True)
@@ -111,19 +135,16 @@ def train(examples: list[tuple[int, np.ndarray, np.ndarray]], seed: int = 1) ->
     return Model((vectors @ gap).astype(np.float32), float(bias[1] - bias[0]))
 
 
-class _Words(dict):
-    """The number of each word, made at its first use."""
-
-    def __init__(self, weights: np.ndarray):
-        super().__init__()
-        self.weights = weights
-
-    def __missing__(self, word: str) -> float:
-        if len(self) >= MEMORY:
-            self.clear()
-        ids = word_features(word)
-        self[word] = out = float(self.weights[ids].mean())
-        return out
+def word_numbers(weights: np.ndarray, words: list[str]) -> dict[str, float]:
+    """The average number of each word's features."""
+    if not words:
+        return {}
+    starts, grams, whole = hashed_words(words)
+    total, features = weights[whole].astype(np.float64), np.ones(len(words))
+    for ids, valid in grams:
+        total += np.add.reduceat(weights[ids] * valid, starts)
+        features += np.add.reduceat(valid.astype(np.int64), starts)
+    return dict(zip(words, (total / features).tolist(), strict=True))
 
 
 def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS) -> Model:
@@ -155,16 +176,15 @@ def score(model: Model, text: Column) -> Column:
 
     @F.pandas_udf("double")
     def run(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        number = _Words(model.weights)
         again = float(model.weights[AGAIN])
         for part in parts:
             out = np.empty(len(part))
-            for k, t in enumerate(part):
-                words = t.split()
-                total = sum(map(number.__getitem__, words))
-                if again:
-                    total += again * sum(map(str.__eq__, words, words[1:]))
-                out[k] = total / max(len(words), 1) + model.bias
+            for at in range(0, len(part), TEXTS):
+                split = [t.split() for t in part.iloc[at : at + TEXTS]]
+                number = word_numbers(model.weights, list(set(chain.from_iterable(split)))).__getitem__
+                for k, words in enumerate(split, at):
+                    total = sum(map(number, words)) + again * sum(map(operator.eq, words, words[1:]))
+                    out[k] = total / max(len(words), 1) + model.bias
             yield pd.Series(1 / (1 + np.exp(-np.clip(out, -30, 30))))
 
     return run(F.coalesce(text, F.lit("")))
