@@ -38,11 +38,11 @@ from .components import components
 SHINGLE = 5
 #: Links have 100 * intersection >= PERCENT * union.
 PERCENT = 75
-PERMS, BITS = 512, 2
+PERMS, BITS = 1024, 2
 BANDS, ROWS = 32, 4
 LONGS = PERMS * BITS // 64
-#: Pairs of a lower estimate go unconfirmed: over four standard errors below the least similarity of a link.
-LEAST_ESTIMATE = 0.65
+#: Pairs of a lower estimate go unconfirmed: almost four standard errors below the least similarity of a link.
+LEAST_ESTIMATE = 0.69
 #: Turns in which each text is compared with the heaviest lead of its buckets, before all pairs that are left.
 LEAD_ROUNDS = 2
 #: Pairs of one class that a salt is to hold.
@@ -179,7 +179,7 @@ def confirmed(docs: DataFrame, pairs: DataFrame) -> DataFrame:
     """The pairs (a, b) whose full sets are similar enough."""
     busy = common.staged(pairs.groupBy("a").agg(F.count("*").alias("pairs_of_a")), "busy")
     salts = F.greatest(F.ceil(F.col("pairs_of_a") / SALT_ROWS), F.lit(1)).cast("int")
-    ids = common.staged(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "members")
+    ids = common.staged(pairs.select(F.col("a").alias("doc_id")).unionAll(pairs.select("b")).distinct(), "members")
     sets = common.staged(full_sets(docs.join(ids, "doc_id", "left_semi")).dropDuplicates(["doc_id"]), "sets")
     salted = pairs.join(busy, "a").select("a", "b", F.pmod(F.xxhash64("b"), salts).cast("int").alias("salt"))
     ones = sets.join(busy, sets["doc_id"] == busy["a"]).select("a", F.col("items").alias("a_items"), F.explode(F.sequence(F.lit(0), salts - 1)).alias("salt"))
