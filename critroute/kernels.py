@@ -105,6 +105,8 @@ def cuboids(v: np.ndarray, n: int, masks: list[int], one_level: bool = False) ->
     found: list[list[int]] = [[] for _ in range(len(v))]
     level = np.zeros(len(v), np.int64)
     for i, m in enumerate(masks):
+        if not m:  # a subspace that is left out
+            continue
         cols = [k for k in range(n) if m >> k & 1]
         open_ = np.array([not any(f & m == f for f in fs) for fs in found]) if len(v) else np.empty(0, bool)
         if one_level:
@@ -358,45 +360,33 @@ def ranked_paths(paths: PathSets, s: int, t: int, limits: np.ndarray, most: int)
             if step is not None:
                 arcs[v] += [(x, row) for row in step]
 
-    def shortest(head: list[int], banned: set[tuple[int, tuple[int, ...]]]) -> list[tuple[int, np.ndarray]] | None:
-        start, closed = head[-1], set(head[:-1])
-        heap: list[tuple[tuple[int, ...], int, int, int]] = [((0,) * paths.n, 0, start, -1)]
-        trail: list[tuple[int, np.ndarray | None, int]] = []
-        done: set[int] = set()
-        tick = 0
+    def route(head: list[int], banned: set[tuple[int, tuple[int, ...]]]) -> list[tuple[int, np.ndarray]] | None:
+        """The lightest steps from the end of ``head`` to t, past neither the head nor a banned first step."""
+        start_, closed = head[-1], set(head[:-1])
+        best: dict[int, tuple[int, ...]] = {start_: (0,) * paths.n}
+        came: dict[int, tuple[int, np.ndarray]] = {}
+        heap, done = [(best[start_], start_)], set()
         while heap:
-            cost, _, v, back = heapq.heappop(heap)
+            cost, v = heapq.heappop(heap)
             if v in done:
                 continue
             done.add(v)
-            here = len(trail)
-            trail.append((v, None if back < 0 else trail_step[tick_of[v]], back)) if back < 0 else trail.append((v, step_of[v], back))
             if v == t:
-                out = []
-                while trail[here][2] >= 0:
-                    out.append((trail[here][0], trail[here][1]))
-                    here = trail[here][2]
-                return out[::-1]
+                steps = []
+                while v != start_:
+                    back, row = came[v]
+                    steps.append((v, row))
+                    v = back
+                return steps[::-1]
             for x, row in arcs[v]:
-                if x in done or x in closed or (v == start and (x, tuple(row)) in banned):
+                if x in done or x in closed or (v == start_ and (x, tuple(int(i) for i in row)) in banned):
                     continue
                 total = tuple(int(i) for i in np.add(cost, row))
-                if x not in cost_of or total < cost_of[x] or x not in step_of:
-                    cost_of[x], step_of[x] = total, row
-                    tick += 1
-                    heapq.heappush(heap, (total, tick, x, here))
+                if x not in best or total < best[x]:
+                    best[x], came[x] = total, (v, row)
+                    heapq.heappush(heap, (total, x))
         return None
 
-    trail_step: dict[int, np.ndarray] = {}
-    tick_of: dict[int, int] = {}
-    cost_of: dict[int, tuple[int, ...]] = {}
-    step_of: dict[int, np.ndarray] = {}
-
-    def route(head: list[int], banned: set) -> list[tuple[int, np.ndarray]] | None:
-        cost_of.clear()
-        step_of.clear()
-        return shortest(head, banned)
-
     if s == t:
         zero = np.zeros(paths.n, np.int64)
         return (zero if (zero <= limits).all() else None), 1
