@@ -90,11 +90,11 @@ key("skyline_all_subspaces", f"{_bits(4)} " + " union all ".join(f"select {m} ma
 key("distinct_vectors", f"select distinct * from ({inputs.trade_paths_sql(5)})")(lambda s, d: dominance.distinct_vectors(inputs.trade_paths(s, d, 5), KEYS, criteria(5)))
 
 
-@key("thm1_complete", f"""with {_p(3)}, f as ({dominance.skyline_sql('p', KEYS, criteria(3))}), k as (select src, dst, median(c1)::bigint k1, median(c2)::bigint k2 from (select src, dst, min(c1) c1, min(c2) c2 from p group by 1, 2 union all select src, dst, max(c1), max(c2) from p group by 1, 2) group by 1, 2)
+@key("thm1_complete", f"""with {_p(3)}, f as ({dominance.skyline_sql('p', KEYS, criteria(3))}), k as (select src, dst, (min(c1) + max(c1)) // 2 k1, (min(c2) + max(c2)) // 2 k2 from p group by 1, 2)
 select src, dst, min(w) w from p join k using (src, dst) where c1 <= k1 and c2 <= k2 group by 1, 2""")
 def _complete(s, d):
     rows = inputs.trade_paths(s, d, 3).distinct()
-    half = rows.groupBy(*KEYS).agg(*[F.round((F.min(c) + F.max(c)) / 2).cast("long").alias(k) for c, k in (("c1", "k1"), ("c2", "k2"))])
+    half = rows.groupBy(*KEYS).agg(*[F.expr(f"(min({c}) + max({c})) div 2").alias(k) for c, k in (("c1", "k1"), ("c2", "k2"))])
     front = dominance.skyline(rows, KEYS, 7, "two_phase")
     return front.join(half, KEYS).where("c1 <= k1 and c2 <= k2").groupBy(*KEYS).agg(F.min("w").alias("w"))
 
