@@ -94,10 +94,11 @@ def _pointers(nodes: DataFrame) -> list[DataFrame]:
         if level.where("anc is not null").isEmpty():
             return levels
         up = level.select(F.col("tree_id").alias("ut"), F.col("node_id").alias("un"), F.col("anc").alias("ua"), F.col("depth").alias("ud"), F.col("total").alias("us"))
-        far = level.join(up, level["tree_id"].eqNullSafe(up["ut"]) & (level["anc"] == up["un"]), "left")
-        level = common.staged(
-            far.select("tree_id", "node_id", F.col("ua").alias("anc"), (F.col("depth") + F.coalesce("ud", F.lit(0))).alias("depth"), (F.col("total") + F.coalesce("us", F.lit(0.0))).alias("total")), "pointers"
-        )
+        # Only nodes that have not reached their root take part; the others are carried along.
+        still = level.where("anc is not null")
+        far = still.join(up, still["tree_id"].eqNullSafe(up["ut"]) & (still["anc"] == up["un"]))
+        far = far.select("tree_id", "node_id", F.col("ua").alias("anc"), (F.col("depth") + F.col("ud")).alias("depth"), (F.col("total") + F.col("us")).alias("total"))
+        level = common.staged(far.unionByName(level.where("anc is null")), "pointers")
         levels.append(level)
     raise ValueError("the parents form a cycle")
 

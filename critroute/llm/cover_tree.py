@@ -28,8 +28,9 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import common, vectors
+from . import common
 from .components import components
+from .vectors import sharded, stacked, usable
 
 COSINE = 0.95
 SHARD_ROWS = 8192
@@ -182,7 +183,7 @@ class Walk:
 
 def near_groups(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
     """(vec_id, n_links, component_id, kept), a row a vector."""
-    valid = vectors.usable(rows)
+    valid = usable(rows)
     length = F.sqrt(F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x))
     valid = valid.withColumn("norm", length).where("norm > 0 and norm < double('infinity')")
     valid = valid.select("vec_id", F.transform("v", lambda x: x + F.lit(0.0)).alias("v"))  # minus zero is zero
@@ -191,10 +192,10 @@ def near_groups(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
     dim = int(classes.agg(F.max(F.size("v")).alias("d")).first()["d"] or 1)
     unit = F.transform("v", lambda x: x / F.col("norm"))
     scaled = classes.withColumn("norm", length).select("vec_id", "many", unit.alias("v"))
-    dealt, _ = vectors.sharded(scaled, dim, SHARD_ROWS, "cover")
+    dealt, _ = sharded(scaled, dim, SHARD_ROWS, "cover")
 
     def plant(pdf: pd.DataFrame) -> pd.DataFrame:
-        x = vectors.stacked(pdf.v, dim)
+        x = stacked(pdf.v, dim)
         t = CoverTree(x)
         ids, many = pdf.vec_id.to_numpy(), pdf.many.to_numpy()
         out = pd.DataFrame({"point": t.point, "radius": t.radius, "children": t.children, "lo": t.lo, "hi": t.hi})
@@ -224,7 +225,7 @@ def near_groups(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
         n = len(leaves)
         t.x, ids, many = np.empty((n, dim)), np.empty(n, np.int64), np.empty(n, np.int64)
         at = leaves.point.to_numpy()
-        t.x[at], ids[at], many[at] = vectors.stacked(leaves.v, dim), leaves.vec_id, leaves.many
+        t.x[at], ids[at], many[at] = stacked(leaves.v, dim), leaves.vec_id, leaves.many
         t.order_of = np.empty(n, np.int64)
         t.order_of[leaves.leaf_at.to_numpy()] = at
         t.point, t.radius, t.lo, t.hi = (pdf[c].tolist() for c in ("point", "radius", "lo", "hi"))

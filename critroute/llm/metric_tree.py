@@ -30,7 +30,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import common, vectors
+from . import common
+from .vectors import sharded, stacked, usable
 
 SCALE, TOP = 256, 5
 SHARD_ROWS, PAGE, FANOUT, BLOCK = 8192, 128, 8, 1024
@@ -68,7 +69,7 @@ class Tree:
 
     def __init__(self, pages: pd.DataFrame, dim: int):
         pages = pages.sort_values("node")
-        self.center = vectors.stacked(pages.center, dim + 1)
+        self.center = stacked(pages.center, dim + 1)
         self.radius, self.to_parent = pages.radius.to_numpy(), pages.to_parent.to_numpy()
         self.ids = [np.asarray(i, np.int64) for i in pages.ids]
         self.dist = [np.asarray(d) for d in pages.dist]
@@ -122,14 +123,14 @@ class Tree:
 
 def nearest_by_product(rows: DataFrame, is_query, k: int = TOP, scale: int = SCALE) -> DataFrame:
     """(query_id, rank, vec_id, score) for the rows that satisfy ``is_query``, against all rows."""
-    valid = vectors.usable(rows, scale)
+    valid = usable(rows, scale)
     length = F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x)
     facts = valid.agg(F.max(F.size("v")).alias("dim"), F.max(length).alias("level")).first()
     dim, level = int(facts["dim"] or 1), float(facts["level"] or 0.0)
-    dealt, shards = vectors.sharded(valid, dim, SHARD_ROWS, "mtree")
+    dealt, shards = sharded(valid, dim, SHARD_ROWS, "mtree")
 
     def pages(pdf: pd.DataFrame) -> pd.DataFrame:
-        x = vectors.stacked(pdf.v, dim)
+        x = stacked(pdf.v, dim)
         x = np.hstack([x, np.sqrt(np.maximum(0.0, level - (x**2).sum(axis=1)))[:, None]])
         out = pd.DataFrame(build(pdf.vec_id.to_numpy(), x))
         return out.assign(shard=pdf["shard"].iloc[0])[["shard", "node", "parent", "center", "radius", "to_parent", "ids", "dist", "flat"]]
@@ -146,7 +147,7 @@ def nearest_by_product(rows: DataFrame, is_query, k: int = TOP, scale: int = SCA
         out: list[tuple[int, int, int, int]] = []
         if len(pages_pdf) and len(queries_pdf):
             t = Tree(pages_pdf, dim)
-            q = vectors.stacked(queries_pdf.v, dim)
+            q = stacked(queries_pdf.v, dim)
             for i, (query_id, limit) in enumerate(zip(queries_pdf.query_id, queries_pdf["limit"], strict=True)):
                 out += [(query_id, vec, s, key[0]) for s, vec in t.search(query_id, q[i], limit, level, k)]
         return pd.DataFrame(out, columns=["query_id", "vec_id", "score", "from_shard"])
