@@ -18,7 +18,8 @@ from pyspark.sql import functions as F
 from .. import kernels
 from ..session import staged
 from ..sources.graphs import Graph
-from . import cube, partition
+from . import partition
+from .cube import max_bits
 from .space import criteria, subspaces
 
 #: Tree number of the tree over all boundary vertices.
@@ -68,7 +69,7 @@ def _tree_rows(pdf: pd.DataFrame, n: int, directed: bool, mode: str, block: int,
             rows += [base | {"kind": "label", "v": v, "anc": u, "dir": way if directed else "both", "cuboids": int(b)} | dict(zip(names, x, strict=True)) for x, b in zip(vs.tolist(), bits, strict=True)]
         for v in t.order:
             for way in ("out", "in") if directed else ("both",):
-                rows.append(base | {"kind": "zero", "v": v, "anc": v, "dir": way, "cuboids": cube.max_bits(n)} | dict.fromkeys(names, 0))
+                rows.append(base | {"kind": "zero", "v": v, "anc": v, "dir": way, "cuboids": max_bits(n)} | dict.fromkeys(names, 0))
         c = t.counts
         rows.append(base | {"kind": "cost", "sums": c.sums, "after_block": c.after_block, "hops": c.hops, "hops_kept": c.hops_kept, "height": t.height, "width": t.width})
     out = pd.DataFrame(rows)

@@ -30,7 +30,7 @@ def test_smallest_subspaces_of_six_paths():
     got = [names(int(b)) for b in cube.brute_cuboids(F4, 4)]
     assert got[0] == {"wc1", "wc2", "wc3", "c1c3", "c2c3"}
     assert got[1] == {"wc2", "c1c2", "c2c3"}
-    assert got[2] == {"wc1", "c1c2", "c1c3"}
+    assert got[2] == {"wc1", "c1c2", "c1c3", "wc2c3"}  # in no other pair of criteria; by definition also in wc2c3
     assert got[3] == {"c1c2", "c2c3"}
     assert got[4] == {"wc1"}
     assert got[5] == {"wc1c2", "wc2c3"}
