@@ -23,6 +23,8 @@ far apart are never formed; every task holds two shards of bounded size.
 
 from __future__ import annotations
 
+import itertools
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -34,7 +36,9 @@ from .vectors import sharded, stacked, usable
 
 COSINE = 0.95
 SHARD_ROWS = 8192
+TRIED = 256  # points tried as centers at once
 STRIPE = 1024  # rows of a distance matrix held at once
+ROUGH = 1e-5  # above the error of single precision, which only preselects pairs
 SLACK = 1e-6  # far above rounding, far below any radius
 
 
@@ -51,13 +55,10 @@ class CoverTree:
         self.order: list[int] = []
         if len(x):
             rows = np.arange(len(x))
-            far = self._far(rows, 0)
+            far = np.sqrt(np.maximum(0.0, 2 - 2 * (x @ x[0])))
             self._add(rows, 0, far, float(far.max(initial=0.0)))
         self.order_of = np.array(self.order, dtype=np.int64)
 
-    def _far(self, rows: np.ndarray, point: int) -> np.ndarray:
-        return np.sqrt(np.maximum(0.0, 2 - 2 * (self.x[rows] @ self.x[point])))
-
     def _add(self, rows: np.ndarray, point: int, far: np.ndarray, level: float) -> int:
         me = len(self.point)
         self.point.append(point)
@@ -71,14 +72,30 @@ class CoverTree:
             half = level / 2
             while half > self.radius[me] / 2 and half > SLACK:
                 half /= 2  # levels without a new center are skipped
-            left, distance, center = rows, far, point
+            near = far <= half
+            near |= rows == point
+            self.children[me].append(self._add(rows[near], point, far[near], half))
+            left = rows[~near]
             while len(left):
-                near = (distance <= half) | (left == center)
-                self.children[me].append(self._add(left[near], center, distance[near], half))
-                left = left[~near]
-                if len(left):
-                    center = int(left[0])
-                    distance = self._far(left, center)
+                # The next points are tried as centers together; one that an earlier one covers is none.
+                tried = left[:TRIED]
+                apart = np.sqrt(np.maximum(0.0, 2 - 2 * (self.x[left] @ self.x[tried].T)))
+                apart[np.arange(len(tried)), np.arange(len(tried))] = 0.0
+                close = apart <= half
+                taken, centers = np.zeros(len(tried), bool), []
+                for k in range(len(tried)):
+                    if not taken[k]:
+                        centers.append(k)
+                        taken |= close[: len(tried), k]
+                owner = close[:, centers].argmax(axis=1)
+                owned = close[:, centers].any(axis=1)
+                at = np.flatnonzero(owned)
+                at = at[np.argsort(owner[at], kind="stable")]
+                cuts = np.searchsorted(owner[at], np.arange(len(centers) + 1))
+                for c, (lo, hi) in zip(centers, itertools.pairwise(cuts), strict=True):
+                    mine = at[lo:hi]
+                    self.children[me].append(self._add(left[mine], int(left[c]), apart[mine, c], half))
+                left = left[~owned]
         self.hi[me] = len(self.order)
         return me
 
@@ -112,7 +129,7 @@ class Walk:
         self.forest = Forest(len(many_a) + (0 if self.same else len(many_b)))
         self.shift = 0 if self.same else len(many_a)
         for t in (a, b):
-            t.points, t.radii = np.array(t.point), np.array(t.radius)
+            t.points, t.radii, t.short = np.array(t.point), np.array(t.radius), t.x.astype(np.float32)
         if self.same:
             self.within(0)
         else:
@@ -153,18 +170,17 @@ class Walk:
             for at in range(0, len(one), STRIPE):
                 part = one[at : at + STRIPE]
                 rest = two[at:] if upper else two
-                dots = self.a.x[self.a.points[part]] @ self.b.x[self.b.points[rest]].T
+                dots = self.a.short[self.a.points[part]] @ self.b.short[self.b.points[rest]].T
                 ra, rb = self.a.radii[part], self.b.radii[rest]
                 # d <= bound  <=>  dot >= 1 - bound^2 / 2
                 widest = self.reach + SLACK + (ra.max() + rb.max())
-                near = np.nonzero(dots >= 1 - widest * widest / 2)
-                i, j = near
+                i, j = np.nonzero(dots >= np.float32(1 - widest * widest / 2 - ROUGH))
                 if upper:
                     keep = j > i
                     i, j = i[keep], j[keep]
                 if not len(i):
                     continue
-                dot = dots[i, j]
+                dot = np.einsum("ij,ij->i", self.a.x[self.a.points[part[i]]], self.b.x[self.b.points[rest[j]]])
                 far = np.sqrt(np.maximum(0.0, 2 - 2 * dot))
                 spread = ra[i] + rb[j]
                 keep = far <= spread + self.reach + SLACK
