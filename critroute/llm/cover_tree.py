@@ -35,9 +35,9 @@ from .components import components
 from .vectors import sharded, stacked, usable
 
 COSINE = 0.95
-SHARD_ROWS = 8192
+SHARD_ROWS = 4096
 TRIED = 256  # points tried as centers at once
-STRIPE = 1024  # rows of a distance matrix held at once
+STRIPE = 512  # rows of a distance matrix held at once
 ROUGH = 1e-5  # above the error of single precision, which only preselects pairs
 SLACK = 1e-6  # far above rounding, far below any radius
 

@@ -105,7 +105,16 @@ def _whole_ids(f):
 
 
 def plan(counts: dict[int, int], capacity: int = CAPACITY) -> dict[str, np.ndarray]:
-    """Slots (length, first_rank, times, sequence, offset), sorted by length and rank."""
+    """Slots (length, first_rank, times, sequence, offset), sorted by length and rank.
+
+    The exchange for two pieces can use small pieces up early, so the plan
+    without it is made as well and the one with fewer sequences is taken.
+    """
+    plans = [_plan(counts, capacity, exchange) for exchange in (True, False)]
+    return min(plans, key=lambda p: int((p["sequence"] + p["times"]).max(initial=0)))
+
+
+def _plan(counts: dict[int, int], capacity: int, exchange: bool) -> dict[str, np.ndarray]:
     left = np.zeros(capacity + 1, dtype=np.int64)
     for length, n in counts.items():
         left[length] = n
@@ -127,7 +136,7 @@ def plan(counts: dict[int, int], capacity: int = CAPACITY) -> dict[str, np.ndarr
             bin_.append(int(present[at]))
             spare[present[at]] -= 1
             gap -= bin_[-1]
-        if gap and len(bin_) > 1:
+        if exchange and gap and len(bin_) > 1:
             pair = _two_for(spare, gap + bin_[-1], bin_[-1])
             if pair:
                 bin_[-1:] = pair
