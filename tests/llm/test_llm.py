@@ -84,7 +84,8 @@ def test_plan_uses_every_piece():
     slots = packing.plan(dict(counts), 100)
     assert slots["times"].sum() == 500
     bins = int((slots["sequence"] + slots["times"]).max())
-    assert bins <= -(-sum(k * n for k, n in counts.items()) // 100) + 5
+    over_half = sum(n for k, n in counts.items() if k > 50)  # no two of them share a sequence
+    assert bins <= max(over_half, -(-sum(k * n for k, n in counts.items()) // 100)) + 5
 
 
 def test_mixing_means(spark):
