@@ -122,7 +122,7 @@ def embed_ladder(spark: SparkSession, sf_dir: str, block: int = 50) -> Graph:
 
 def event_flow(spark: SparkSession, sf_dir: str) -> Graph:
     """Directed: states are (event type, quarter of the day); arcs follow users from event to event."""
-    events = load(spark, sf_dir, "events").select("event_id", "user_id", "event_type", "value", F.unix_micros("ts").alias("us"))
+    events = load(spark, sf_dir, "events").select("event_id", "user_id", "event_type", "value", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
     kinds = Window.orderBy("event_type")  # a handful of types
     types = events.select("event_type").distinct().withColumn("k", (F.row_number().over(kinds) - 1).cast("long"))
     state = events.join(F.broadcast(types), "event_type").withColumn("s", (F.col("k") * 4 + F.expr("cast(((us div 3600000000) % 24) div 6 as long)")).cast("long"))
