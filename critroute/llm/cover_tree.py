@@ -35,7 +35,7 @@ from .components import components
 from .vectors import sharded, stacked, usable
 
 COSINE = 0.95
-SHARD_ROWS = 4096
+SHARD_ROWS = 8192
 TRIED = 256  # points tried as centers at once
 STRIPE = 512  # rows of a distance matrix held at once
 ROUGH = 1e-5  # above the error of single precision, which only preselects pairs
@@ -62,12 +62,15 @@ class CoverTree:
     def _add(self, rows: np.ndarray, point: int, far: np.ndarray, level: float) -> int:
         me = len(self.point)
         self.point.append(point)
-        self.radius.append(float(far.max(initial=0.0)) if len(rows) > 1 else 0.0)
+        self.radius.append(max(float(far.max(initial=0.0)), SLACK) if len(rows) > 1 else 0.0)
         self.children.append([])
         self.lo.append(len(self.order))
         self.hi.append(0)
         if len(rows) == 1:
             self.order.append(int(rows[0]))
+        elif far.max() <= SLACK:
+            # Parallel vectors of different lengths: no level tells them apart.
+            self.children[me] += [self._add(rows[i : i + 1], int(rows[i]), far[i : i + 1], 0.0) for i in range(len(rows))]
         else:
             half = level / 2
             while half > self.radius[me] / 2 and half > SLACK:
@@ -189,12 +192,21 @@ class Walk:
                 hit = single & (dot >= self.cosine)
                 if hit.any():
                     self.link(self.a.points[part[i[hit]]], self.b.points[rest[j[hit]]])
-                for p, q, total in zip(part[i[~single]].tolist(), rest[j[~single]].tolist(), (far + spread)[~single].tolist(), strict=True):
-                    if total <= self.reach - SLACK:
-                        self.all_linked(self.a.order_of[self.a.lo[p] : self.a.hi[p]], self.b.order_of[self.b.lo[q] : self.b.hi[q]])
-                    else:
-                        deep_p = self.a.children[p] and (self.a.radius[p] >= self.b.radius[q] or not self.b.children[q])
-                        stack.append((np.array(self.a.children[p]), np.array([q]), False) if deep_p else (np.array([p]), np.array(self.b.children[q]), False))
+                p, q, total = part[i[~single]], rest[j[~single]], (far + spread)[~single]
+                whole = total <= self.reach - SLACK
+                for m, n in zip(p[whole].tolist(), q[whole].tolist(), strict=True):
+                    self.all_linked(self.a.order_of[self.a.lo[m] : self.a.hi[m]], self.b.order_of[self.b.lo[n] : self.b.hi[n]])
+                stack += self.split(p[~whole], q[~whole])
+
+    def split(self, p: np.ndarray, q: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, bool]]:
+        """The next lists for pairs of nodes that are neither out nor linked throughout, joined where one node recurs."""
+        deep_p, deep_q = self.a.radii[p] > 0, self.b.radii[q] > 0
+        both = deep_p & deep_q
+        out = [(np.array(self.a.children[m]), np.array(self.b.children[n]), False) for m, n in zip(p[both].tolist(), q[both].tolist(), strict=True)]
+        only = deep_p & ~deep_q
+        out += [(np.array(self.a.children[m]), q[only & (p == m)], False) for m in np.unique(p[only]).tolist()]
+        only = deep_q & ~deep_p
+        return out + [(p[only & (q == n)], np.array(self.b.children[n]), False) for n in np.unique(q[only]).tolist()]
 
 
 def near_groups(rows: DataFrame, cosine: float = COSINE) -> DataFrame:

@@ -147,3 +147,24 @@ def test_empty_tables(spark):
     vectors = spark.createDataFrame([], "vec_id long, embedding array<float>, label int")
     assert cover_tree.near_groups(vectors).count() == 0
     assert metric_tree.nearest_by_product(vectors, F.col("vec_id") % 50 == 0).count() == 0
+
+
+def test_tree_walk_counts_links_as_brute_force_does():
+    from critroute.llm.cover_tree import CoverTree, Walk
+
+    rng = np.random.default_rng(1)
+    for _ in range(25):
+        n, d = int(rng.integers(2, 90)), int(rng.integers(2, 9))
+        x = rng.normal(size=(n, d))
+        near = x[rng.integers(0, n, size=n)] * rng.uniform(0.5, 2, size=(n, 1)) + rng.normal(size=(n, d)) * rng.choice([0, 0.05, 0.2])
+        x = np.where(rng.random((n, 1)) < 0.7, near, x)
+        x /= np.linalg.norm(x, axis=1)[:, None]
+        many, half = rng.integers(1, 4, size=n), n // 2
+        whole = CoverTree(x)
+        links = (x @ x.T) >= 0.95
+        np.fill_diagonal(links, False)
+        assert (Walk(whole, whole, many, many, 0.95).links[0] == links @ many).all()
+        one = Walk(CoverTree(x[:half]), CoverTree(x[half:]), many[:half], many[half:], 0.95)
+        links = (x[:half] @ x[half:].T) >= 0.95
+        assert (one.links[0] == links @ many[half:]).all()
+        assert (one.links[1] == links.T @ many[:half]).all()
