@@ -23,6 +23,7 @@ far apart are never formed; every task holds two shards of bounded size.
 
 from __future__ import annotations
 
+import io
 import itertools
 
 import numpy as np
@@ -102,6 +103,24 @@ class CoverTree:
         self.hi[me] = len(self.order)
         return me
 
+    def packed(self, ids: np.ndarray, many: np.ndarray) -> bytes:
+        """The tree with its classes' ids and sizes as one blob of arrays."""
+        out = io.BytesIO()
+        kids = np.array([len(c) for c in self.children], dtype=np.int64)
+        flat = np.array([k for c in self.children for k in c], dtype=np.int64)
+        np.savez(out, x=self.x, ids=ids, many=many, point=self.point, radius=self.radius, lo=self.lo, hi=self.hi, order=self.order_of, kids=kids, flat=flat)
+        return out.getvalue()
+
+
+def unpacked(blob: bytes) -> tuple[CoverTree, np.ndarray, np.ndarray]:
+    """Tree, ids and sizes from ``CoverTree.packed``."""
+    saved = np.load(io.BytesIO(blob))
+    t = CoverTree(np.empty((0, saved["x"].shape[1])))
+    t.x, t.order_of = saved["x"], saved["order"]
+    t.point, t.radius, t.lo, t.hi = (saved[c].tolist() for c in ("point", "radius", "lo", "hi"))
+    t.children = [c.tolist() for c in np.split(saved["flat"], np.cumsum(saved["kids"])[:-1])]
+    return t, saved["ids"], saved["many"]
+
 
 class Forest:
     """Union of positions, with the smallest as root."""
@@ -216,68 +235,38 @@ def near_groups(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
     valid = valid.withColumn("norm", length).where("norm > 0 and norm < double('infinity')")
     valid = valid.select("vec_id", F.transform("v", lambda x: x + F.lit(0.0)).alias("v"))  # minus zero is zero
     keyed = valid.select("vec_id", F.xxhash64("v").alias("k1"), F.xxhash64(F.lit(3), "v").alias("k2"), "v")
-    classes = common.staged(keyed.groupBy("k1", "k2").agg(F.min("vec_id").alias("vec_id"), F.count("*").alias("many"), F.first("v").alias("v")), "vector-classes")
+    grouped = keyed.groupBy("k1", "k2").agg(F.min("vec_id").alias("vec_id"), F.count("*").alias("many"), F.first("v").alias("v")).withColumn("norm", length)
+    classes = common.staged(grouped.withColumn("v", F.transform("v", lambda x: x / F.col("norm"))).drop("norm"), "vector-classes")
     dim = int(classes.agg(F.max(F.size("v")).alias("d")).first()["d"] or 1)
-    unit = F.transform("v", lambda x: x / F.col("norm"))
-    scaled = classes.withColumn("norm", length).select("vec_id", "many", unit.alias("v"))
-    dealt, _ = sharded(scaled, dim, SHARD_ROWS, "cover")
+    dealt, _ = sharded(classes.select("vec_id", "many", "v"), dim, SHARD_ROWS, "cover")
 
     def plant(pdf: pd.DataFrame) -> pd.DataFrame:
-        x = stacked(pdf.v, dim)
-        t = CoverTree(x)
-        ids, many = pdf.vec_id.to_numpy(), pdf.many.to_numpy()
-        out = pd.DataFrame({"point": t.point, "radius": t.radius, "children": t.children, "lo": t.lo, "hi": t.hi})
-        single = np.array([not c for c in t.children])
-        out["vec_id"], out["many"] = ids[t.point], many[t.point]
-        out["v"] = [x[p] if s else [] for p, s in zip(t.point, single, strict=True)]
-        out["leaf_at"] = -1
-        where = np.empty(len(x), np.int64)
-        where[t.order_of] = np.arange(len(x))
-        out.loc[single, "leaf_at"] = where[np.array(t.point)[single]]
-        return out.assign(shard=pdf["shard"].iloc[0], node=range(len(out)))[["shard", "node", "point", "radius", "children", "lo", "hi", "vec_id", "many", "v", "leaf_at"]]
-
-    shape = "shard int, node int, point int, radius double, children array<int>, lo int, hi int, vec_id long, many long, v array<double>, leaf_at int"
-    trees = common.staged(dealt.groupBy("shard").applyInPandas(plant, shape), "cover-trees")
-    roots = trees.where("node = 0").select("shard", "vec_id", "radius")
-    tops = roots.join(trees.where("leaf_at >= 0").select("vec_id", F.col("v")), "vec_id").select("shard", "radius", "v")
+        t = CoverTree(stacked(pdf.v, dim))
+        blob = t.packed(pdf.vec_id.to_numpy(), pdf.many.to_numpy())
+        return pd.DataFrame({"shard": [pdf["shard"].iloc[0]], "radius": [t.radius[0]], "center": [t.x[t.point[0]].tolist()], "tree": [blob]})
+
+    trees = common.staged(dealt.groupBy("shard").applyInPandas(plant, "shard int, radius double, center array<double>, tree binary"), "cover-trees")
     reach = float(np.sqrt(2 - 2 * cosine))
-    named = lambda p: tops.select(F.col("shard").alias(f"{p}"), F.col("radius").alias(f"{p}_radius"), F.col("v").alias(f"{p}_v"))
-    dot = F.aggregate(F.zip_with("a_v", "b_v", lambda x, y: F.coalesce(x, F.lit(0.0)) * F.coalesce(y, F.lit(0.0))), F.lit(0.0), lambda s, x: s + x)
+    root = lambda p: trees.select(F.col("shard").alias(p), F.col("radius").alias(f"{p}_radius"), F.col("center").alias(f"{p}_center"))
+    dot = F.aggregate(F.zip_with("a_center", "b_center", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     apart = F.sqrt(F.greatest(F.lit(0.0), 2 - 2 * dot))
-    pairs = common.staged(named("a").join(named("b"), F.col("a") <= F.col("b")).where(apart <= F.col("a_radius") + F.col("b_radius") + reach + SLACK).select("a", "b"), "shard-pairs")
-
-    def tree_of(pdf: pd.DataFrame) -> tuple[CoverTree, np.ndarray, np.ndarray]:
-        pdf = pdf.sort_values("node")
-        t = CoverTree(np.empty((0, dim)))
-        leaves = pdf[pdf.leaf_at >= 0]
-        n = len(leaves)
-        t.x, ids, many = np.empty((n, dim)), np.empty(n, np.int64), np.empty(n, np.int64)
-        at = leaves.point.to_numpy()
-        t.x[at], ids[at], many[at] = stacked(leaves.v, dim), leaves.vec_id, leaves.many
-        t.order_of = np.empty(n, np.int64)
-        t.order_of[leaves.leaf_at.to_numpy()] = at
-        t.point, t.radius, t.lo, t.hi = (pdf[c].tolist() for c in ("point", "radius", "lo", "hi"))
-        t.children = [list(c) for c in pdf.children]
-        return t, ids, many
-
-    def walk(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        a, ids_a, many_a = tree_of(left)
-        if key[0] == key[1]:
-            b, ids, many_b = a, ids_a, many_a
-        else:
-            b, ids_b, many_b = tree_of(right)
-            ids = np.concatenate([ids_a, ids_b])
+    pairs = common.staged(root("a").join(root("b"), F.col("a") <= F.col("b")).where(apart <= F.col("a_radius") + F.col("b_radius") + reach + SLACK).select("a", "b"), "shard-pairs")
+
+    def walk(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("shard")
+        a, ids, many_a = unpacked(pdf.tree.iloc[0])
+        b, many_b = a, many_a
+        if len(pdf) > 1:
+            b, ids_b, many_b = unpacked(pdf.tree.iloc[1])
+            ids = np.concatenate([ids, ids_b])
         w = Walk(a, b, many_a, many_b, cosine)
         links = w.links[0] if w.same else np.concatenate(w.links)
         some = np.flatnonzero(links)
         return pd.DataFrame({"vec_id": ids[some], "links": links[some], "root": [ids[w.forest.root(i)] for i in some]})
 
-    sides = ["shard", "node", "point", "radius", "children", "lo", "hi", "vec_id", "many", "v", "leaf_at"]
-    # New names for one side: a cogroup of one table with itself needs columns of its own.
-    left = trees.join(pairs, trees["shard"] == pairs["a"]).select("a", "b", *sides)
-    right = trees.toDF(*[f"r_{c}" for c in trees.columns]).join(pairs.toDF("r_a", "r_b"), F.col("r_shard") == F.col("r_b"))
-    right = right.select(F.col("r_a").alias("ka"), F.col("r_b").alias("kb"), *[F.col(f"r_{c}").alias(c) for c in sides])
-    found = common.staged(left.groupBy("a", "b").cogroup(right.groupBy("ka", "kb")).applyInPandas(walk, "vec_id long, links long, root long"), "vector-links")
+    ends = pairs.select("a", "b", F.explode(F.array_distinct(F.array("a", "b"))).alias("shard"))
+    found = ends.join(trees.select("shard", "tree"), "shard").groupBy("a", "b").applyInPandas(walk, "vec_id long, links long, root long")
+    found = common.staged(found, "vector-links")
     groups = components(found.select(F.col("vec_id").alias("a"), F.col("root").alias("b")))
     sums = found.groupBy("vec_id").agg(F.sum("links").alias("links"))
     per_class = classes.select("k1", "k2", "vec_id", "many").join(sums, "vec_id", "left").join(groups.withColumnRenamed("node", "vec_id"), "vec_id", "left")
