@@ -38,7 +38,8 @@ from .vectors import sharded, stacked, usable
 COSINE = 0.95
 SHARD_ROWS = 8192
 TRIED = 256  # points tried as centers at once
-STRIPE = 512  # rows of a distance matrix held at once
+BLOCK = 1 << 20  # products held at once
+GATHERED = 1 << 15  # pairs whose vectors are gathered at once
 ROUGH = 1e-5  # above the error of single precision, which only preselects pairs
 SLACK = 1e-6  # far above rounding, far below any radius
 
@@ -122,6 +123,15 @@ def unpacked(blob: bytes) -> tuple[CoverTree, np.ndarray, np.ndarray]:
     return t, saved["ids"], saved["many"]
 
 
+def runs(keys: np.ndarray, values: np.ndarray) -> list[tuple[int, np.ndarray]]:
+    """Each key with its values."""
+    if not len(keys):
+        return []
+    order = np.argsort(keys, kind="stable")
+    names, first = np.unique(keys[order], return_index=True)
+    return list(zip(names.tolist(), np.split(values[order], first[1:]), strict=True))
+
+
 class Forest:
     """Union of positions, with the smallest as root."""
 
@@ -189,20 +199,34 @@ class Walk:
         stack = [(left, right, upper)]
         while stack:
             one, two, upper = stack.pop()
-            for at in range(0, len(one), STRIPE):
-                part = one[at : at + STRIPE]
+            lone, ltwo = self.a.radii[one] == 0, self.b.radii[two] == 0
+            if lone.any() and not lone.all() or ltwo.any() and not ltwo.all():
+                # Single classes apart from nodes with radii: the bulk is then decided by the reach alone.
+                if upper:
+                    stack += [(one[~lone], two[lone], False), (one[~lone], two[~lone], True), (one[lone], two[lone], True)]
+                else:
+                    stack += [(m, n, False) for m in (one[~lone], one[lone]) for n in (two[~ltwo], two[ltwo]) if len(m) and len(n)]
+                continue
+            step = max(1, BLOCK // max(1, len(two)))
+            for at in range(0, len(one), step):
+                part = one[at : at + step]
                 rest = two[at:] if upper else two
                 dots = self.a.short[self.a.points[part]] @ self.b.short[self.b.points[rest]].T
                 ra, rb = self.a.radii[part], self.b.radii[rest]
                 # d <= bound  <=>  dot >= 1 - bound^2 / 2
-                widest = self.reach + SLACK + (ra.max() + rb.max())
-                i, j = np.nonzero(dots >= np.float32(1 - widest * widest / 2 - ROUGH))
+                bound = self.reach + SLACK
+                if not (lone.any() and ltwo.any()):
+                    bound = np.add.outer((ra + bound).astype(np.float32), rb.astype(np.float32))
+                i, j = np.nonzero(dots >= (1 - bound * bound / 2 - ROUGH))
                 if upper:
                     keep = j > i
                     i, j = i[keep], j[keep]
                 if not len(i):
                     continue
-                dot = np.einsum("ij,ij->i", self.a.x[self.a.points[part[i]]], self.b.x[self.b.points[rest[j]]])
+                dot = np.empty(len(i))
+                for k in range(0, len(i), GATHERED):
+                    piece = slice(k, k + GATHERED)
+                    dot[piece] = np.einsum("ij,ij->i", self.a.x[self.a.points[part[i[piece]]]], self.b.x[self.b.points[rest[j[piece]]]])
                 far = np.sqrt(np.maximum(0.0, 2 - 2 * dot))
                 spread = ra[i] + rb[j]
                 keep = far <= spread + self.reach + SLACK
@@ -223,9 +247,9 @@ class Walk:
         both = deep_p & deep_q
         out = [(np.array(self.a.children[m]), np.array(self.b.children[n]), False) for m, n in zip(p[both].tolist(), q[both].tolist(), strict=True)]
         only = deep_p & ~deep_q
-        out += [(np.array(self.a.children[m]), q[only & (p == m)], False) for m in np.unique(p[only]).tolist()]
+        out += [(np.array(self.a.children[m]), many, False) for m, many in runs(p[only], q[only])]
         only = deep_q & ~deep_p
-        return out + [(p[only & (q == n)], np.array(self.b.children[n]), False) for n in np.unique(q[only]).tolist()]
+        return out + [(many, np.array(self.b.children[n]), False) for n, many in runs(q[only], p[only])]
 
 
 def near_groups(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
