@@ -13,11 +13,12 @@ from ..operators import concat, cube, dominance, labels, partition, space
 from ..operators.space import criteria, subspaces
 from ..session import staged
 from ..sources import graphs
-from . import inputs, query
+from ..streaming import events as event_streams
+from . import inputs, query, relational
 
 Query = Callable[[SparkSession, str], DataFrame]
-QUERIES: dict[str, Query] = {}
-SQL: dict[str, str] = {}
+QUERIES: dict[str, Query] = relational.QUERIES | event_streams.QUERIES
+SQL: dict[str, str] = relational.SQL | event_streams.SQL
 KEYS = ["src", "dst"]
 
 
