@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..baselines import others
 from ..baselines.expand import expand_skyline, lightest
+from ..functions import sql as functions_sql
 from ..operators import concat, cube, dominance, labels, partition, space
 from ..operators.space import criteria, subspaces
 from ..session import staged
@@ -17,8 +18,8 @@ from ..streaming import events as event_streams
 from . import inputs, query, relational
 
 Query = Callable[[SparkSession, str], DataFrame]
-QUERIES: dict[str, Query] = relational.QUERIES | event_streams.QUERIES
-SQL: dict[str, str] = relational.SQL | event_streams.SQL
+QUERIES: dict[str, Query] = relational.QUERIES | event_streams.QUERIES | functions_sql.QUERIES
+SQL: dict[str, str] = relational.SQL | event_streams.SQL | functions_sql.SQL
 KEYS = ["src", "dst"]
 
 

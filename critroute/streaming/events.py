@@ -71,7 +71,7 @@ def journeys(events: DataFrame) -> DataFrame:
 
 
 def in_time(events: DataFrame) -> DataFrame:
-    """Closed daily slots alone: rows behind the watermark no longer change them."""
+    """Closed daily slots alone. A slot closes in the batch after the one that moved the watermark past it; later rows no longer change it."""
     slots = events.withWatermark("at", LATE).groupBy(F.window("at", "1 day").alias("slot"))
     return slots.agg(F.count("*").alias("n")).select(epoch(F.col("slot.start"), DAY_US).alias("day"), "n")
 
