@@ -1,31 +1,38 @@
 """Language-model scores: a log-bilinear model trained by noise contrast.
 
-Word counts come from all training texts. The ``CLASSES - 1`` most frequent
-tokens have vectors of their own; all others share the last class, within
-which a word has the probability its count gives it. Given the two tokens
-before, the classes' scores are inner products of their vectors with a
-linear image of the context's vectors, plus a bias. Training is by noise
-contrast in numpy: every task passes over its own training texts with noise
-shared by a batch, and the tasks' parameters are averaged by their tokens.
-
-Scoring is normalised: the sums over all classes are batched matrix products
-over all contexts, made once. A token's log10 probability is that of its
-class and, in the last class, of the word within it. Unseen words count as
-one further word of the last class.
+Word counts come from all training texts. The number of classes grows with
+the counted vocabulary, as the square root of it: of ``2 * own`` classes the
+first half are the most frequent words, one a class, and all other words,
+seen or unseen, are dealt over the second half by a hash; within one of these
+a word has the probability its count gives it. Classes lie in groups of about
+the square root of their number. Given the two tokens before, the groups'
+scores and the scores of the classes within a group are inner products of
+their vectors with a linear image of the context's vectors, plus a bias.
+Every class has a vector as context and one as prediction. Training is by
+noise contrast in numpy: every task passes over its own training texts with
+noise shared by a batch, and of each vector the tasks' values are averaged by
+the tokens that touched it.
+
+Scoring is normalised over all groups and over the classes of the token's
+group. A token's log10 probability is that of its group, of its class there
+and, in a hashed class, of the word within it. Unseen words count as one
+further word of their class.
 
 Edge cases: a null or empty text is its end token alone; a null id hashes as
 the empty text; repeated rows are scored each; further columns are ignored;
 an empty table gives an empty result; without training texts all classes are
 alike and every word is unseen.
 
-Scale: words are counted before they are shuffled. The ``HEAD`` most frequent
-words travel with the function (a fixed bound); rarer words of a text meet
-their counts in a shuffled join, where no key is frequent by construction.
+Scale: words are counted before they are shuffled. The most frequent words,
+``HEAD`` or as many as have a class, travel with the function; rarer words of
+a text meet their counts in a shuffled join, where no key is frequent by
+construction. A token's score costs the fourth root of the vocabulary.
 """
 
 from __future__ import annotations
 
 import math
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -37,9 +44,13 @@ from pyspark.sql import functions as F
 
 from . import common
 
-CLASSES, DIM = 512, 16
+DIM = 16
+#: Words with a class of their own: so many times the root of the vocabulary, and LEAST at least.
+SPREAD, LEAST = 4, 511
 HEAD = 20_000
 BATCH, NOISE, RATE = 4096, 48, 0.05
+#: Noise classes that a batch draws in each group.
+INNER = 4
 #: Distinct words that a counting task holds before it passes them on.
 HOLD = 400_000
 #: The end token: words never hold a blank.
@@ -80,123 +91,190 @@ def word_counts(docs: DataFrame) -> DataFrame:
 
 
 @dataclass(frozen=True)
-class Parameters:
-    q: np.ndarray  # (classes, dim) vectors of predicted classes
-    r: np.ndarray  # (classes, dim) vectors of context classes
-    near: np.ndarray  # (dim, dim) map of the token before
-    far: np.ndarray  # (dim, dim) map of the token before that
-    b: np.ndarray  # (classes,) biases
+class Classes:
+    """How words are dealt over classes, and classes over groups."""
 
-    def flat(self) -> np.ndarray:
-        return np.concatenate([x.reshape(-1) for x in (self.q, self.r, self.near, self.far, self.b)])
+    of: dict[bytes, int]  # words with a class of their own
+    own: int
 
-    @staticmethod
-    def of(flat: np.ndarray) -> Parameters:
-        cuts = np.cumsum([CLASSES * DIM, CLASSES * DIM, DIM * DIM, DIM * DIM])
-        q, r, near, far, b = np.split(flat, cuts)
-        return Parameters(q.reshape(CLASSES, DIM), r.reshape(CLASSES, DIM), near.reshape(DIM, DIM), far.reshape(DIM, DIM), b)
+    @property
+    def n(self) -> int:
+        return 2 * self.own
 
+    @property
+    def width(self) -> int:
+        return math.isqrt(self.n - 1) + 1
 
-def start(share: np.ndarray, seed: int = 3) -> Parameters:
-    """Small random vectors; biases at the classes' log shares."""
-    rng = np.random.default_rng(seed)
-    small = lambda *s: rng.normal(0, 0.05, s)
-    return Parameters(small(CLASSES, DIM), small(CLASSES, DIM), np.eye(DIM) + small(DIM, DIM), 0.5 * np.eye(DIM) + small(DIM, DIM), np.log(share))
+    @property
+    def groups(self) -> int:
+        return -(-self.n // self.width)
 
+    def ids(self, words: list[bytes]) -> np.ndarray:
+        """Two end classes, then the classes of the words and of the end."""
+        get, own, crc = self.of.get, self.own, zlib.crc32
+        end = get(END, own + crc(END) % own)
+        return np.array([end, end, *[own + crc(w) % own if (i := get(w)) is None else i for w in words], end], np.int32)
 
-def class_ids(words: list[bytes], of: dict[bytes, int]) -> np.ndarray:
-    """Two end classes, then the classes of the words and of the end."""
-    rest, end = CLASSES - 1, of.get(END, CLASSES - 1)
-    get = of.get
-    return np.array([end, end, *[get(w, rest) for w in words], end], np.int32)
+    def by_group(self, x: np.ndarray) -> np.ndarray:
+        return np.add.reduceat(x, np.arange(0, self.n, self.width))
 
 
-class Trainer:
-    """Noise-contrastive updates with per-parameter step sizes."""
+def own_words(n_words: int) -> int:
+    """Words with a class of their own, by the size of the vocabulary."""
+    return max(LEAST, math.ceil(SPREAD * math.sqrt(n_words)))
 
-    def __init__(self, p: Parameters, share: np.ndarray, seed: int):
-        self.p = Parameters(*(x.copy() for x in (p.q, p.r, p.near, p.far, p.b)))
-        self.rng, self.share = np.random.default_rng(seed), share
-        self.offset = np.log(NOISE * share)
-        self.seen = [np.full_like(x, 1e-3) for x in (self.p.q, self.p.r, self.p.near, self.p.far, self.p.b)]
-        self.cumulative = np.cumsum(share)
 
-    def _step(self, i: int, x: np.ndarray, g: np.ndarray) -> None:
-        self.seen[i] += g * g
-        x += RATE * g / np.sqrt(self.seen[i])
+class Parameters:
+    """A matrix with a row a class (predicted vector, context vector, bias), then a row a group, then the maps' rows."""
 
-    @staticmethod
-    def _sum_by(ids: np.ndarray, rows: np.ndarray) -> np.ndarray:
-        return np.stack([np.bincount(ids, rows[:, d], CLASSES) for d in range(rows.shape[1])], axis=1)
+    def __init__(self, x: np.ndarray, n: int):
+        self.x, last = x, len(x) - DIM
+        self.q, self.r, self.b = x[:n, :DIM], x[:n, DIM:-1], x[:n, -1]
+        self.group, self.group_b = x[n:last, :DIM], x[n:last, -1]
+        self.near, self.far = x[last:, :DIM], x[last:, DIM:-1]  # maps of the token before, and of that before it
+
+
+def start(share: np.ndarray, classes: Classes, seed: int = 3) -> Parameters:
+    """Small random vectors; biases at the log shares."""
+    n = classes.n
+    p = Parameters(np.random.default_rng(seed).normal(0, 0.05, (n + classes.groups + DIM, 2 * DIM + 1)), n)
+    p.near[:] += np.eye(DIM)
+    p.far[:] += 0.5 * np.eye(DIM)
+    of_group = classes.by_group(share)
+    p.group_b[:] = np.log(of_group)
+    p.b[:] = np.log(share / of_group[np.arange(n) // classes.width])
+    return p
+
+
+class Trainer:
+    """Noise-contrastive updates with per-parameter step sizes."""
+
+    def __init__(self, first: Parameters, share: np.ndarray, classes: Classes, seed: int):
+        self.n, self.width, self.groups = classes.n, classes.width, classes.groups
+        self.p = Parameters(first.x.copy(), self.n)
+        self.rng = np.random.default_rng(seed)
+        of_group = classes.by_group(share)
+        self.group_cumulative, self.cumulative = np.cumsum(of_group), np.concatenate([[0], np.cumsum(share)])
+        self.group_offset = np.log(NOISE * of_group)
+        self.offset = np.log(INNER * share / of_group[np.arange(self.n) // self.width])
+        self.seen, self.touched = np.full_like(first.x, 1e-3), np.zeros(len(first.x))
+
+    def _sum_by(self, ids: np.ndarray, rows: np.ndarray, n: int) -> np.ndarray:
+        return np.stack([np.bincount(ids, rows[:, d], n) for d in range(rows.shape[1])], axis=1)
+
+    def _inner_noise(self) -> np.ndarray:
+        """(groups, INNER) classes of each group, by their shares."""
+        low = np.arange(self.groups) * self.width
+        high = np.minimum(low + self.width, self.n)
+        at = self.cumulative[low] + self.rng.random((INNER, self.groups)) * (self.cumulative[high] - self.cumulative[low])
+        return np.clip(np.searchsorted(self.cumulative, at, "right") - 1, low, high - 1).T
 
     def batch(self, before2: np.ndarray, before1: np.ndarray, target: np.ndarray) -> None:
-        p = self.p
+        k, group, inner = len(target), target // self.width, self._inner_noise()
+        # Only the rows of classes that the batch meets: its cost does not grow with the vocabulary.
+        met, at = np.unique(np.concatenate([before2, before1, target, inner.ravel()]), return_inverse=True)
+        before2, before1, target, inner = at[:k], at[k : 2 * k], at[2 * k : 3 * k], at[3 * k :].reshape(inner.shape)
+        rows, n, offset = np.concatenate([met, np.arange(self.n, len(self.p.x))]), len(met), self.offset[met]
+        p = Parameters(self.p.x[rows], n)
         one, two = p.r[before1], p.r[before2]
         context = one @ p.near + two @ p.far
-        noise = np.minimum(np.searchsorted(self.cumulative, self.rng.random(NOISE) * self.cumulative[-1]), CLASSES - 1)
-        true = np.einsum("ij,ij->i", context, p.q[target]) + p.b[target] - self.offset[target]
-        false = context @ p.q[noise].T + (p.b[noise] - self.offset[noise])
-        up = 1 / (1 + np.exp(np.clip(true, -30, 30)))
-        down = -1 / (1 + np.exp(np.clip(-false, -30, 30)))
-        n = len(target)
-        pull = up[:, None] * p.q[target] + down @ p.q[noise]
-        gq = self._sum_by(target, up[:, None] * context)
-        gb = np.bincount(target, up, CLASSES)
-        np.add.at(gq, noise, down.T @ context)
-        np.add.at(gb, noise, down.sum(axis=0))
-        gr = self._sum_by(before1, pull @ p.near.T) + self._sum_by(before2, pull @ p.far.T)
-        for i, (x, g) in enumerate(((p.q, gq), (p.r, gr), (p.near, one.T @ pull), (p.far, two.T @ pull), (p.b, gb))):
-            self._step(i, x, g / n)
-
-    def texts(self, all_ids: list[np.ndarray]) -> int:
+        up = lambda s: 1 / (1 + np.exp(np.clip(s, -30, 30)))
+        g = np.zeros_like(p.x)
+        parts = Parameters(g, n)
+
+        noise = np.minimum(np.searchsorted(self.group_cumulative, self.rng.random(NOISE) * self.group_cumulative[-1]), self.groups - 1)
+        true = up(np.einsum("ij,ij->i", context, p.group[group]) + p.group_b[group] - self.group_offset[group])
+        false = -up(-(context @ p.group[noise].T + (p.group_b[noise] - self.group_offset[noise])))
+        pull = true[:, None] * p.group[group] + false @ p.group[noise]
+        parts.group[:] += self._sum_by(group, true[:, None] * context, self.groups)
+        parts.group_b[:] += np.bincount(group, true, self.groups)
+        np.add.at(parts.group, noise, false.T @ context)
+        np.add.at(parts.group_b, noise, false.sum(axis=0))
+
+        true = up(np.einsum("ij,ij->i", context, p.q[target]) + p.b[target] - offset[target])
+        pull += true[:, None] * p.q[target]
+        parts.q[:] += self._sum_by(target, true[:, None] * context, n)
+        parts.b[:] += np.bincount(target, true, n)
+        for drawn in inner.T:
+            ids = drawn[group]
+            false = -up(-(np.einsum("ij,ij->i", context, p.q[ids]) + p.b[ids] - offset[ids]))
+            pull += false[:, None] * p.q[ids]
+            parts.q[drawn] += self._sum_by(group, false[:, None] * context, self.groups)  # a class lies in one group
+            parts.b[drawn] += np.bincount(group, false, self.groups)
+
+        parts.r[:] += self._sum_by(before1, pull @ p.near.T, n) + self._sum_by(before2, pull @ p.far.T, n)
+        parts.near[:], parts.far[:] = one.T @ pull / k, two.T @ pull / k
+        seen = self.seen[rows] + g * g
+        self.seen[rows], self.p.x[rows] = seen, p.x + RATE * g / np.sqrt(seen)
+        for ids in (target, before1, before2):
+            self.touched[met] += np.bincount(ids, minlength=n)
+        self.touched[self.n : -DIM] += np.bincount(group, minlength=self.groups)
+        self.touched[-DIM:] += k
+
+    def texts(self, all_ids: list[np.ndarray]) -> None:
         two, one, now = (np.concatenate(x) if x else np.empty(0, np.int32) for x in ([a[:-2] for a in all_ids], [a[1:-1] for a in all_ids], [a[2:] for a in all_ids]))
         order = self.rng.permutation(len(now))
         for i in range(0, len(order), BATCH):
             k = order[i : i + BATCH]
             self.batch(two[k], one[k], now[k])
-        return len(now)
 
 
-def train(docs: DataFrame, first: Parameters, share: np.ndarray, of: dict[bytes, int]) -> Parameters:
-    """Each task's pass over its texts, averaged by tokens; parameters have a fixed size."""
+def train(docs: DataFrame, first: Parameters, share: np.ndarray, classes: Classes) -> Parameters:
+    """Each task's pass over its texts; each row of the parameters averaged by the tokens that touched it."""
+    names = [f"x{k}" for k in range(first.x.shape[1])]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, n = Trainer(first, share, 5), 0
+        own = Trainer(first, share, classes, 5)
         for batch in batches:
             texts = _texts(batch)
             for i in range(0, len(texts), 200):
-                n += own.texts([class_ids(tokens(t), of) for t in texts[i : i + 200]])
-        if n:
-            flat = own.p.flat()
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(flat)), pa.int32()), pa.array(flat * n), pa.array(np.full(len(flat), n), pa.int64())], names=["i", "x", "n"])
-
-    parts = docs.select(F.col("text").cast("binary").alias("text")).mapInArrow(run, "i int, x double, n long")
-    got = parts.groupBy("i").agg((F.sum("x") / F.sum("n")).alias("x")).collect()  # one row a parameter
-    if not got:
-        return first
-    flat = np.empty(len(got))
-    for row in got:
-        flat[row["i"]] = row["x"]
-    return Parameters.of(flat)
-
-
-def log_sums(p: Parameters) -> np.ndarray:
-    """log of the sum over classes, for each pair (token before that, token before)."""
-    one, two = (p.r @ p.near).astype(np.float32), (p.r @ p.far).astype(np.float32)
-    q, b = p.q.T.astype(np.float32), p.b.astype(np.float32)
-    out = np.empty((CLASSES, CLASSES))
-    for i in range(CLASSES):
-        s = (one + two[i]) @ q + b
-        top = s.max(axis=1, keepdims=True)
-        out[i] = np.log(np.exp(s - top).sum(axis=1)) + top[:, 0]
-    return out
-
-
-def class_log10(ids: np.ndarray, p: Parameters, sums: np.ndarray, one: np.ndarray, two: np.ndarray) -> float:
-    """Sum of log10 class probabilities of a text."""
-    b2, b1, now = ids[:-2], ids[1:-1], ids[2:]
-    s = np.einsum("ij,ij->i", one[b1] + two[b2], p.q[now]) + p.b[now] - sums[b2, b1]
-    return float(s.sum()) / math.log(10)
+                own.texts([classes.ids(tokens(t)) for t in texts[i : i + 200]])
+        at = np.flatnonzero(own.touched)
+        if len(at):
+            n = own.touched[at]
+            columns = [pa.array((own.p.x[at, k] * n).astype(np.float32)) for k in range(len(names))]
+            yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(n), *columns], names=["i", "n", *names])
+
+    shape = "i int, n double, " + ", ".join(f"{c} float" for c in names)
+    parts = docs.select(F.col("text").cast("binary").alias("text")).mapInArrow(run, shape)
+    got = parts.groupBy("i").agg(*[(F.sum(c) / F.sum("n")).alias(c) for c in names]).toArrow()  # one row a class, group or map row
+    x = first.x.copy()
+    x[got.column("i").to_numpy()] = np.stack([got.column(c).to_numpy() for c in names], axis=1)
+    return Parameters(x, classes.n)
+
+
+class Scorer:
+    """Normalised log10 probabilities of classes."""
+
+    def __init__(self, p: Parameters, classes: Classes):
+        single = lambda x: np.ascontiguousarray(x, np.float32)
+        self.width, self.groups = classes.width, classes.groups
+        self.one, self.two = single(p.r @ p.near), single(p.r @ p.far)
+        self.q, self.b, self.group, self.group_b = single(p.q), single(p.b), single(p.group), single(p.group_b)
+
+    @staticmethod
+    def _log_sums(context: np.ndarray, q: np.ndarray, b: np.ndarray) -> np.ndarray:
+        out = np.empty(len(context), np.float32)
+        for i in range(0, len(context), 4096):
+            s = context[i : i + 4096] @ q.T
+            s += b
+            top = s.max(axis=1)
+            s -= top[:, None]
+            out[i : i + 4096] = np.log(np.exp(s, out=s).sum(axis=1)) + top
+        return out
+
+    def log10(self, before2: np.ndarray, before1: np.ndarray, now: np.ndarray) -> np.ndarray:
+        context = self.one[before1] + self.two[before2]
+        group = now // self.width
+        s = np.einsum("ij,ij->i", context, self.group[group] + self.q[now]) + self.group_b[group] + self.b[now]
+        s -= self._log_sums(context, self.group, self.group_b)
+        order = np.argsort(group, kind="stable")
+        cuts = np.searchsorted(group[order], np.arange(self.groups + 1))
+        for g in range(self.groups):
+            if cuts[g] < cuts[g + 1]:
+                k, low = order[cuts[g] : cuts[g + 1]], g * self.width
+                s[k] -= self._log_sums(context[k], self.q[low : low + self.width], self.b[low : low + self.width])
+        return s.astype(np.float64) / math.log(10)
 
 
 def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
@@ -206,35 +284,41 @@ def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
     counts = common.staged(word_counts(learn), "word-counts")
     totals = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     n_all, n_words = totals["n"], totals["v"]
-    head = counts.orderBy(F.desc("c"), "word").limit(HEAD).collect()  # at most HEAD rows
-    of = {bytes(r["word"]): i for i, r in enumerate(head[: CLASSES - 1])}
+    own = own_words(n_words)
+    head = counts.orderBy(F.desc("c"), "word").limit(max(HEAD, own)).collect()  # as many rows as words travel
+    classes = Classes({bytes(r["word"]): i for i, r in enumerate(head[:own])}, own)
     known = {bytes(r["word"]): r["c"] for r in head}
-    share = np.full(CLASSES, 1.0)
-    share[: len(of)] += [r["c"] for r in head[: len(of)]]
-    share[-1] += n_all - sum(r["c"] for r in head[: len(of)])
+    hashed = np.zeros(own)  # counts + 1 of the words in each hashed class; one further place is for the unseen
+    n_hashed = np.zeros(own)
+    for r in counts.groupBy(F.pmod(F.crc32("word"), F.lit(own)).alias("k")).agg(F.sum("c").alias("n"), F.count("*").alias("v")).collect():  # one row a class
+        hashed[r["k"]], n_hashed[r["k"]] = r["n"], r["v"]
+    for w in classes.of:
+        hashed[zlib.crc32(w) % own] -= known[w]
+        n_hashed[zlib.crc32(w) % own] -= 1
+    share = np.full(classes.n, 1.0)
+    share[: len(classes.of)] += [known[w] for w in classes.of]
+    share[own:] += hashed
     share /= share.sum()
-    # Words of the last class share its probability by count + 1; one further place is for the unseen.
-    rest_mass = n_all - sum(r["c"] for r in head[: len(of)]) + (n_words - len(of)) + 1
-    params = train(learn, start(share), share, of) if n_all else start(share)
-    sums = log_sums(params)
-    one, two = params.r @ params.near, params.r @ params.far
+    log_mass = np.concatenate([np.zeros(own), np.log10(hashed + n_hashed + 1)])
+    first = start(share, classes)
+    scorer = Scorer(train(learn, first, share, classes) if n_all else first, classes)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         context = TaskContext.get()
         row = (context.partitionId() if context else 0) << 33
-        logs = {w: math.log10(c + 1) for w, c in known.items()}
+        logs, of = {w: math.log10(c + 1) for w, c in known.items()}, classes.of
         for whole in batches:
             for at in range(0, whole.num_rows, 1000):
                 batch = whole.slice(at, 1000)
-                rows: list[list] = [[] for _ in range(6)]
-                words_flat, n_flat, ends = [], [], [0]
+                rows: list[list] = [[] for _ in range(5)]
+                words_flat, n_flat, ends, all_ids = [], [], [0], []
                 for t in _texts(batch):
                     words = tokens(t)
-                    ids = class_ids(words, of)
-                    n_head, log_head, rest = 1 if END in logs else 0, logs.get(END, 0.0), 0
-                    for w, n in Counter(words).items():
+                    all_ids.append(classes.ids(words))
+                    n_head, log_head, in_class = 0, 0.0, 0.0
+                    for w, n in Counter([*words, END]).items():
                         x = logs.get(w)
                         if x is None:
                             words_flat.append(w)
@@ -243,14 +327,14 @@ def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
                             n_head += n
                             log_head += n * x
                             if w not in of:
-                                rest += n
-                    rest_log = sum(logs[w] for w in words if w in logs and w not in of) if rest else 0.0
-                    if END not in of and END in logs:
-                        rest, rest_log = rest + 1, rest_log + logs[END]
+                                in_class += n * x
                     ends.append(len(words_flat))
-                    for column, value in zip(rows, (row, len(words) + 1, n_head, log_head, class_log10(ids, params, sums, one, two) + rest_log - rest * math.log10(rest_mass), row), strict=True):
+                    for column, value in zip(rows, (row, len(words) + 1, n_head, log_head, in_class), strict=True):
                         column.append(value)
                     row += 1
+                two, one, now = (np.concatenate(x) for x in ([a[:-2] for a in all_ids], [a[1:-1] for a in all_ids], [a[2:] for a in all_ids]))
+                starts = np.concatenate([[0], np.cumsum(rows[1])[:-1]])
+                rows[4] = np.add.reduceat(scorer.log10(two, one, now) - log_mass[now], starts) + rows[4]
                 rare = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.StructArray.from_arrays([pa.array(words_flat, pa.binary()), pa.array(n_flat, pa.int64())], names=["w", "n"]))
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(rows[0], pa.int64()), batch.column("doc_id"), batch.column("held_out"), pa.array(rows[1], pa.int64()), pa.array(rows[2], pa.int64()), pa.array(rows[3], pa.float64()), pa.array(rows[4], pa.float64()), rare],
@@ -259,20 +343,20 @@ def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     shape = f"row long, doc_id {kind}, held_out boolean, n_tokens long, n_head long, log_head double, score_head double, rare array<struct<w:binary,n:long>>"
-    first = common.staged(docs.select("doc_id", out_of.alias("held_out"), F.col("text").cast("binary").alias("text")).mapInArrow(run, shape), "scored-heads")
-    rare = first.select("row", F.inline("rare")).join(counts, F.col("w") == F.col("word"), "left")
+    heads = common.staged(docs.select("doc_id", out_of.alias("held_out"), F.col("text").cast("binary").alias("text")).mapInArrow(run, shape), "scored-heads")
+    rare = heads.select("row", F.inline("rare")).join(counts, F.col("w") == F.col("word"), "left")
     log_c = F.col("n") * F.log10(F.coalesce("c", F.lit(0)) + 1)
-    tail = rare.groupBy("row").agg(F.sum("n").alias("t_n"), F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("t_known"), F.sum(log_c).alias("t_log"))
+    tail = rare.groupBy("row").agg(F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("t_known"), F.sum(log_c).alias("t_log"))
     base = math.log10(n_all + 1 * (n_words + 1))
     zero = lambda c: F.coalesce(c, F.lit(0))
-    return first.drop("rare").join(tail, "row", "left").select(
+    return heads.drop("rare").join(tail, "row", "left").select(
         "doc_id",
         "held_out",
         "n_tokens",
         (F.col("n_head") + zero("t_known")).alias("n_known"),
         F.lit(n_all).cast("long").alias("train_tokens"),
         (F.col("log_head") + zero("t_log") - F.col("n_tokens") * F.lit(base)).alias("base_score"),
-        (F.col("score_head") + zero("t_log") - zero("t_n") * F.lit(math.log10(max(rest_mass, 1)))).alias("score"),
+        (F.col("score_head") + zero("t_log")).alias("score"),
     )
 
 

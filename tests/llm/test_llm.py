@@ -120,6 +120,33 @@ def test_language_model_counts(odd_docs, spark):
         assert r.score < 0
 
 
+def test_language_model_sums_to_one_and_grows():
+    n = 40_000
+    own = language_model.own_words(n)
+    assert language_model.own_words(n) > language_model.own_words(n // 4) > 0 and own > 511
+    classes = language_model.Classes({b"%d" % i: i for i in range(own)}, own)
+    assert len({int(classes.ids([b"rare%d" % i])[2]) for i in range(200)}) > 150
+    p = language_model.start(np.full(classes.n, 1 / classes.n), classes)
+    p.x[:] += np.random.default_rng(1).normal(0, 0.5, p.x.shape)
+    every = np.arange(classes.n)
+    got = language_model.Scorer(p, classes).log10(np.full(classes.n, 3), np.full(classes.n, own + 5), every)
+    assert (10**got).sum() == pytest.approx(1, abs=1e-4)
+
+
+def test_language_model_tells_contexts_of_rarer_words_apart():
+    classes = language_model.Classes({b"f%d" % i: i for i in range(511)}, 511)
+    share = np.full(classes.n, 1 / classes.n)
+    own, rng = language_model.Trainer(language_model.start(share, classes), share, classes, 5), random.Random(5)
+    for _ in range(60):
+        own.texts([classes.ids([w for k in rng.choices(range(20), k=200) for w in (b"f%d" % rng.randrange(511), b"left%d" % k, b"right%d" % k)]) for _ in range(5)])
+    scorer, gain = language_model.Scorer(own.p, classes), []
+    for k in range(20):
+        ids = classes.ids([b"f1", b"left%d" % k, b"right%d" % k])
+        other = classes.ids([b"f1", b"left%d" % ((k + 1) % 20)])
+        gain.append(float(scorer.log10(ids[2:3], ids[3:4], ids[4:5])[0] - scorer.log10(other[2:3], other[3:4], ids[4:5])[0]))
+    assert np.mean(gain) > 0.3
+
+
 def test_vectors_match_brute_force(spark):
     rng = np.random.default_rng(1)
     x = rng.normal(size=(220, 6))
