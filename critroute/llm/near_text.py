@@ -1,8 +1,8 @@
 """Near-duplicate documents by b-bit MinHash.
 
 A text's set is its distinct five-word shingles. ``PERMS`` minima are taken
-over each set; bands of full minima make candidates; of each minimum the low
-``BITS`` bits are packed into longs, and the share of equal lanes, counted by
+over each set; bands of full minima make candidates; of each minimum ``BITS``
+bits, taken after a mixing of its own, are packed into longs, and the share of equal lanes, counted by
 bits of an exclusive or and corrected for chance agreement, estimates the
 similarity of a candidate pair. What stays is confirmed on the full sets.
 
@@ -41,8 +41,8 @@ PERCENT = 75
 PERMS, BITS = 1024, 2
 BANDS, ROWS = 32, 4
 LONGS = PERMS * BITS // 64
-#: Pairs of a lower estimate go unconfirmed: almost four standard errors below the least similarity of a link.
-LEAST_ESTIMATE = 0.69
+#: Pairs of a lower estimate go unconfirmed: more than five standard errors below the least similarity of a link.
+LEAST_ESTIMATE = 0.66
 #: Turns in which each text is compared with the heaviest lead of its buckets, before all pairs that are left.
 LEAD_ROUNDS = 2
 #: Pairs of one class that a salt is to hold.
@@ -51,6 +51,7 @@ SALT_ROWS = 64
 _rng = np.random.default_rng(20_240_229)
 _MULT = (_rng.integers(0, 2**32, PERMS, dtype=np.uint64) | 1).astype(np.uint32)
 _ADD = _rng.integers(0, 2**32, PERMS, dtype=np.uint64).astype(np.uint32)
+_SALT = _rng.integers(0, 2**32, PERMS, dtype=np.uint64).astype(np.uint32)
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -88,8 +89,15 @@ def minima(flat: np.ndarray, ends: np.ndarray) -> np.ndarray:
 
 
 def packed(mins: np.ndarray) -> np.ndarray:
-    """(texts, LONGS) longs with the low bits of the minima."""
-    lanes = (mins & np.uint32((1 << BITS) - 1)).astype(np.uint64).reshape(LONGS, 64 // BITS, -1)
+    """(texts, LONGS) longs with bits of the minima.
+
+    The low bits of ``x * odd + add`` follow from those of x in every
+    permutation alike, so they are mixed before, by each permutation otherwise.
+    """
+    x = mins ^ _SALT[:, None]
+    x = (x ^ (x >> np.uint32(16))) * np.uint32(0x85EBCA6B)
+    x = (x ^ (x >> np.uint32(13))) * np.uint32(0xC2B2AE35)
+    lanes = (x >> np.uint32(32 - BITS)).astype(np.uint64).reshape(LONGS, 64 // BITS, -1)
     shifts = (np.arange(64 // BITS, dtype=np.uint64) * np.uint64(BITS))[None, :, None]
     return (lanes << shifts).sum(axis=1, dtype=np.uint64).T.view(np.int64) if mins.size else np.empty((0, LONGS), np.int64)
 

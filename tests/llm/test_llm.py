@@ -61,6 +61,21 @@ def test_near_groups_match_brute_force(odd_docs):
     assert sorted(r.doc_id for r in kept.where("doc_id is not null").collect()) == [0, 3, 4, 5, 6, 7]
 
 
+def test_signatures_of_short_texts_keep_links():
+    rng, pairs = np.random.default_rng(4), 1000
+    for shared, each in ((6, 1), (9, 1.5), (30, 5)):  # 3 in 4 of the union are shared
+        a, b, sets = int(each), int(2 * each) - int(each), []
+        for _ in range(pairs):
+            x = rng.integers(0, 2**63, shared + a + b, dtype=np.uint64)
+            sets += [x[: shared + a], np.concatenate([x[:shared], x[shared + a :]])]
+        sig = near_text.packed(near_text.minima(np.concatenate(sets), np.cumsum([len(x) for x in sets])))
+        lanes = (sig.view(np.uint64)[:, :, None] >> np.arange(0, 64, near_text.BITS, dtype=np.uint64)) & np.uint64((1 << near_text.BITS) - 1)
+        chance = 1 / (1 << near_text.BITS)
+        estimates = ((lanes[::2] == lanes[1::2]).mean(axis=(1, 2)) - chance) / (1 - chance)
+        assert abs(estimates.mean() - 0.75) < 0.005 and estimates.std() < 0.02
+        assert (estimates < near_text.LEAST_ESTIMATE).sum() == 0
+
+
 def test_packing_is_gapless_and_exact(odd_docs):
     rows = packing.pack_documents(odd_docs, 64).collect()
     places = collections.defaultdict(list)
