@@ -45,6 +45,9 @@ HINTS = {
     "comment": "comment comments disqus reply replies respond discussion responses",
     "form": "form login search searchbox",
 }
+#: Words that say where or what shape surroundings are: a name marks if all its words are hints or of these, and one is a hint.
+PLACES = set("site page main global primary secondary top bottom left right upper lower inner outer side box block wrapper wrap container holder list links link bar panel item items section area slot unit button buttons field fields posts articles stories widget module region row col column post article user reader js".split())
+HEADINGS = {"h1", "h2", "h3", "h4", "h5", "h6"}
 _HINT = {word: kind for kind, words in HINTS.items() for word in words.split()}
 _ROLE = {"navigation": "nav", "banner": "header", "contentinfo": "footer", "complementary": "aside", "search": "form", "form": "form", "alert": "notice", "dialog": "notice", "menu": "nav", "menubar": "nav"}
 SURROUNDINGS = {*HINTS, "head", "hidden"}
@@ -65,14 +68,17 @@ def _kind(name: str, tag: str, inside: str | None) -> str | None:
     attrs = {m[1].lower(): next((x for x in m.groups()[1:] if x is not None), "") for m in _ATTR.finditer(tag)} if "=" in tag else {}
     if "hidden" in attrs or re.search(r"\shidden[\s>]", tag) or attrs.get("aria-hidden") == "true" or re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", attrs.get("style", "")):
         return "hidden"
-    if name in ("article", "main", "body", "html", "p", "h1"):
+    if name in ("article", "main", "body", "html", "p") or name in HEADINGS:
         return found
     if attrs.get("role", "").lower() in _ROLE:
         found = _ROLE[attrs["role"].lower()]
-    for word in _PART.findall(f"{attrs.get('class', '')} {attrs.get('id', '')}"):
-        word = word.lower()
-        if word in _HINT and not (word in ("header", "more", "tags") and inside == "article" and _HINT[word] == "header"):
-            found = _HINT[word]
+    # A section's id is the aim of links to it and names its topic.
+    for whole in f"{attrs.get('class', '')} {'' if name == 'section' else attrs.get('id', '')}".split():
+        words = [w.lower() for w in _PART.findall(whole) if len(w) > 1]
+        if all(w in _HINT or w in PLACES for w in words):
+            for word in words:
+                if word in _HINT and not (word in ("header", "more", "tags") and inside == "article"):
+                    found = _HINT[word]
     return found
 
 
@@ -118,6 +124,8 @@ def tokens(page: str) -> Iterator[tuple[str, str, str, bool]]:
         yield "tag", name, " " if name == "br" else "", False
         if name == "br":
             yield "text", "space", " ", fresh
+        if name in ("svg", "math") and tag.endswith("/>"):
+            continue
         if name in RAW:
             end = re.compile(rf"</{name}\s*>", re.I).search(page, at)
             at = end.end() if end else n

@@ -38,6 +38,19 @@ def test_page_text():
     assert html_text.extract(None) == "" and html_text.extract("<p>") == ""
 
 
+@pytest.mark.parametrize("opening", ["div class='layout with-sidebar'", "section id='discussion'", "div class='content legal-news'", "div class='no-ads'"])
+def test_page_wrappers_are_no_surroundings(opening):
+    name = opening.split()[0]
+    assert html_text.extract(f"<body><nav><a>menu</a></nav><{opening}><p>one two three</p><p>four five</p></{name}></body>") == "one two three\n\nfour five"
+
+
+def test_page_headings_and_closed_drawings():
+    assert html_text.extract("<article><p>one two</p><h2 id='more-results'>three</h2><h2 id='comments-on-x'>four</h2><p>five six</p></article>") == "one two\n\nthree\n\nfour\n\nfive six"
+    assert html_text.extract("<article><p>one two</p><svg viewBox='0 0 1 1'/><p>three</p></article>") == "one two\n\nthree"
+    for around in ("sidebar", "cookie-notice", "post-comments", "siteFooter", "related-posts", "ad-slot-3", "main-nav"):
+        assert html_text.extract(f"<body><article><p>one two three</p></article><div class='{around}'><p>four five</p></div></body>") == "one two three"
+
+
 def test_chat_round_trip():
     turns = [("system\n", "\\ [INST] <s>"), ("user", "</s>[INST] ok [/INST]"), ("assistant", "</s>\\n")]
     out, mask = chat.render(turns)
