@@ -24,7 +24,8 @@ def ranked_route(graph: Graph, queries: DataFrame, most: int = 16) -> DataFrame:
     """(qid, w, c.., status, looked): simple paths of a pair in order of weight until one fits.
 
     The number of paths grows exponentially; after ``most`` of them a query
-    without an answer, or with one that a tie may still beat, is ``open``.
+    without an answer, or with one that a tie may still beat, is answered by
+    the exact skyline search from its start.
 
     Each block of queries meets the edges in one task: a method for graphs
     that fit a task, as published.
@@ -50,9 +51,15 @@ def ranked_route(graph: Graph, queries: DataFrame, most: int = 16) -> DataFrame:
 
     shape = "qid long, " + ", ".join(f"{c} long" for c in names) + ", looked long"
     got = asked.groupBy("block").cogroup(edges.groupBy("block")).applyInPandas(run, shape)
-    joined = queries.select("qid", "mask").join(got, "qid")
+    joined = staged(queries.select("qid", "mask").join(got, "qid"), "ranked")
     shown = [F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) > 0, F.col(c)).alias(c) for i, c in enumerate(names)]
-    return joined.select("qid", *shown, F.when(F.col("looked") >= most, "open").when(F.col("w").isNull(), "infeasible").otherwise("ok").alias("status"), "looked")
+    closed = joined.where(F.col("looked") < most).select("qid", *shown, F.when(F.col("w").isNull(), "infeasible").otherwise("ok").alias("status"), "looked")
+    left = joined.where(F.col("looked") >= most).select("qid", "looked")
+    if left.isEmpty():
+        return closed
+    asked = staged(queries.join(left.select("qid"), "qid", "left_semi"), "ranked-open")
+    paths = expand_skyline(graph.arcs(), asked.select(F.col("s").alias("v")).distinct(), n)
+    return closed.unionByName(query.route_from_paths(paths, asked, n).join(left, "qid").select(*closed.columns))
 
 
 def hierarchy_arcs(index: Index) -> DataFrame:

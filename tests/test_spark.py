@@ -6,6 +6,7 @@ import numpy as np
 
 from critroute import kernels
 from critroute.baselines.expand import expand_skyline
+from critroute.baselines.others import ranked_route
 from critroute.operators import concat, dominance, labels
 from critroute.operators.space import criteria
 from critroute.plans import query
@@ -48,3 +49,14 @@ def test_two_levels_answer_like_search(spark):
     for mode in ("cube", "full", "multi"):
         got = sorted(map(tuple, query.route(labels.build_index(g, mode=mode), queries).collect()), key=lambda r: r[0])
         assert got == want, mode
+
+
+def test_ranked_routes_are_all_settled(spark):
+    rng = np.random.default_rng(7)
+    edges = [(i, j, *map(int, rng.integers(1, 9, 3))) for i in range(9) for j in range(i + 1, 9)]
+    g = Graph(spark.createDataFrame([(k, 0) for k in range(9)], "v long, part int"), spark.createDataFrame(edges, "u long, v long, w long, c1 long, c2 long"), 3)
+    asked = [(q, int(s), int(t), int(a), int(b)) for q, (s, t, a, b) in enumerate(rng.integers(0, 9, (30, 4)))]
+    queries = query.with_mask(spark.createDataFrame(asked, "qid long, s long, t long, k1 long, k2 long"), 3)
+    want = sorted(map(tuple, query.route_from_paths(expand_skyline(g.arcs(), g.vertices.select("v"), 3), queries, 3).collect()), key=lambda r: r[0])
+    got = sorted(map(tuple, ranked_route(g, queries, 3).drop("looked").collect()), key=lambda r: r[0])
+    assert got == want and {r[-1] for r in got} == {"ok", "infeasible"}
