@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..operators import dominance
 from ..operators.space import criteria
-from ..session import staged
+from ..session import freed, staged
 
 
 def expand_skyline(arcs: DataFrame, sources: DataFrame, n: int, max_rounds: int | None = None, limit: DataFrame | None = None) -> DataFrame:
@@ -19,8 +19,7 @@ def expand_skyline(arcs: DataFrame, sources: DataFrame, n: int, max_rounds: int
     """
     names, full = criteria(n), (1 << n) - 1
     zero = sources.select(F.col("v").alias("src"), F.col("v").alias("dst"), *[F.lit(0).cast("long").alias(c) for c in names])
-    known = staged(zero, "expand-known")
-    fresh = known
+    known = fresh = last = staged(zero, "expand-known")
     steps = staged(arcs.select("u", "v", *[F.col(c).alias(f"s_{c}") for c in names]), "expand-arcs")
     done = 0
     while max_rounds is None or done < max_rounds:
@@ -29,6 +28,8 @@ def expand_skyline(arcs: DataFrame, sources: DataFrame, n: int, max_rounds: int
         merged = known.withColumn("old", F.lit(1)).unionByName(made.withColumn("old", F.lit(0)))
         once = merged.groupBy("src", "dst", *names).agg(F.max("old").alias("old"))
         now = staged(dominance.skyline(once, ["src", "dst"], full, "two_phase"), "expand-known")
+        freed(last)
+        last = now
         fresh = now.where("old = 0").select("src", "dst", *names)
         known = now.select("src", "dst", *names)
         done += 1

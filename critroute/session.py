@@ -8,7 +8,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-_made: list[tuple[SparkSession, str]] = []
+_made: dict[str, SparkSession] = {}
 
 
 def scratch_root(spark: SparkSession) -> str:
@@ -28,16 +28,31 @@ def staged(df: DataFrame, label: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    _made.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+    _made[path] = spark
+    table = spark.read.schema(df.schema).parquet(path)
+    table._scratch_path = path
+    return table
+
+
+def _remove(path: str) -> None:
+    spark = _made.pop(path)
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def freed(*tables: DataFrame | None) -> None:
+    """Remove staged tables that nothing reads any more; tables not made by ``staged`` are left alone."""
+    for table in tables:
+        path = getattr(table, "_scratch_path", None)
+        if path in _made:
+            _remove(path)
 
 
 @atexit.register
 def _sweep() -> None:
     """Remove this driver's scratch tables when it ends."""
-    for spark, path in _made:
+    for path in list(_made):
         try:
-            where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+            _remove(path)
         except Exception:  # noqa: BLE001  the session may be gone; the folder's owner sweeps it then
             return
