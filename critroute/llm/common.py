@@ -7,13 +7,13 @@ retry and never a table.
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import freed, scratch_root, staged
+
+__all__ = ["BROADCAST_ROWS", "LOWER", "UPPER", "alnum_words", "crc_mod", "freed", "load", "lower_ascii", "scratch_root", "small_side", "space_words", "staged"]
+
 #: The ASCII letters that every text contract lower-cases.
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = "abcdefghijklmnopqrstuvwxyz"
@@ -21,47 +21,12 @@ LOWER = "abcdefghijklmnopqrstuvwxyz"
 #: Rows that may be broadcast; beyond it operators take a shuffled join.
 BROADCAST_ROWS = 20_000
 
-_made: list[tuple[SparkSession, str]] = []
-
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given tables."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The cluster's shared scratch folder; a temporary one only where none is named."""
-    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        raise ValueError("spark.checkpoint.dir must name a shared folder")
-    own = tempfile.mkdtemp(prefix="scratch-")
-    spark.conf.set("spark.checkpoint.dir", own)
-    return own
-
-
-def staged(df: DataFrame, label: str) -> DataFrame:
-    """``df`` written once to the shared scratch folder and read again."""
-    spark = df.sparkSession
-    path = f"{scratch_root(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    _made.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
-
-
-@atexit.register
-def _sweep() -> None:
-    """Remove this driver's scratch tables when it ends."""
-    for spark, path in _made:
-        try:
-            jvm = spark.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
-        except Exception:  # noqa: BLE001  the session may be gone; the folder's owner sweeps it then
-            return
-
-
 def lower_ascii(text: Column) -> Column:
     """A-Z become a-z, all else stays; null becomes the empty text."""
     return F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER)

@@ -17,27 +17,27 @@ def components(edges: DataFrame) -> DataFrame:
     counts reaches the driver.
     """
     left = common.staged(edges.where("a <> b").select("a", "b").distinct(), "edges")
-    found = None
-    while True:
-        if left.isEmpty():
-            break
+    found, held = left.select(F.col("a").alias("node"), F.col("b").alias("component")), None
+    while not left.isEmpty():
         both = left.unionAll(left.select(F.col("b").alias("a"), F.col("a").alias("b")))
         up = common.staged(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("b")).select("node", F.least("node", "b").alias("root")), "hooks")
-        while True:
+        last, moved = up, True
+        while moved:
             above = up.select(F.col("node").alias("root"), F.col("root").alias("top"))
             jumped = common.staged(up.join(above, "root").select("node", "root", "top"), "jumps")
-            up = jumped.select("node", F.col("top").alias("root"))
-            if jumped.where("top <> root").isEmpty():
-                break
-        if found is None:
-            found = up
+            common.freed(last)
+            last, up = jumped, jumped.select("node", F.col("top").alias("root"))
+            moved = not jumped.where("top <> root").isEmpty()
+        if held is None:
+            found, held = up.toDF("node", "component"), last
         else:
             deeper = up.select(F.col("node").alias("component"), F.col("root").alias("top"))
-            found = common.staged(found.join(deeper, "component", "left").select("node", F.coalesce("top", "component").alias("component")), "found")
-        found = found.toDF("node", "component")
+            now = common.staged(found.join(deeper, "component", "left").select("node", F.coalesce("top", "component").alias("component")), "found")
+            common.freed(held)
+            found = held = now
         ends = lambda c: up.select(F.col("node").alias(c), F.col("root").alias(f"{c}_root"))  # noqa: E731, B023
-        left = left.join(ends("a"), "a").join(ends("b"), "b").where("a_root <> b_root")
-        left = common.staged(left.select(F.col("a_root").alias("a"), F.col("b_root").alias("b")).distinct(), "edges")
-    if found is None:
-        found = left.select(F.col("a").alias("node"), F.col("b").alias("component"))
+        apart = left.join(ends("a"), "a").join(ends("b"), "b").where("a_root <> b_root")
+        apart = common.staged(apart.select(F.col("a_root").alias("a"), F.col("b_root").alias("b")).distinct(), "edges")
+        common.freed(left, *[t for t in (last,) if t is not held])
+        left = apart
     return found

@@ -16,11 +16,14 @@ most company in all its buckets, which is near the middle of its copies.
 Edge cases: texts without words have an empty set and link with nothing;
 texts of fewer words than a shingle are one shingle; rows without id link
 with nothing and are kept, with a null component; repeated rows share their
-result; further columns are ignored; an empty table gives an empty result.
-
-Scale: one pass over the texts leaves a signature a row. Joins run from
-staged tables, so hot keys can be split; sets are made only for candidates,
-and a frequent class is dealt out by salt.
+result; rows of one id with different texts are documents of their own, and a
+component's id is the smallest of its rows; further columns are ignored; an
+empty table gives an empty result.
+
+Scale: one pass over the texts, hashed in numpy in pieces of bounded size,
+leaves a signature a row. Joins run from staged tables, so hot keys can be
+split; sets are made only for candidates; a frequent class and a full bucket
+are dealt out by salt.
 """
 
 from __future__ import annotations
@@ -45,13 +48,22 @@ LONGS = PERMS * BITS // 64
 LEAST_ESTIMATE = 0.66
 #: Turns in which each text is compared with the heaviest lead of its buckets, before all pairs that are left.
 LEAD_ROUNDS = 2
-#: Pairs of one class that a salt is to hold.
-SALT_ROWS = 64
+#: Pairs of one class, and members of one bucket, that a salt is to hold.
+SALT_ROWS, SALT_MEMBERS = 64, 512
+#: Bytes and texts that are hashed together.
+PIECE, TEXTS = 1 << 20, 256
+#: The bytes between words.
+BLANKS = b" \t\n\x0b\x0c\r"
 
 _rng = np.random.default_rng(20_240_229)
 _MULT = (_rng.integers(0, 2**32, PERMS, dtype=np.uint64) | 1).astype(np.uint32)
 _ADD = _rng.integers(0, 2**32, PERMS, dtype=np.uint64).astype(np.uint32)
 _SALT = _rng.integers(0, 2**32, PERMS, dtype=np.uint64).astype(np.uint32)
+_LETTER = _rng.integers(1, 2**64, 256, dtype=np.uint64)
+_LETTER[ord("A") : ord("Z") + 1] = _LETTER[ord("a") : ord("z") + 1]
+_IN_WORD = ~np.isin(np.arange(256), np.frombuffer(BLANKS, np.uint8))
+_BASE = 0x9E3779B97F4A7C15
+_POWERS = [np.empty(0, np.uint64), np.empty(0, np.uint64)]
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -62,18 +74,74 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(33))
 
 
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of an odd base and of its inverse modulo 2^64."""
+    if len(_POWERS[0]) < n:
+        for i, base in enumerate((_BASE, pow(_BASE, -1, 1 << 64))):
+            _POWERS[i] = np.concatenate([np.ones(1, np.uint64), np.cumprod(np.full(max(n, PIECE) - 1, base, np.uint64))])
+    return _POWERS[0], _POWERS[1]
+
+
+def word_hashes(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the words in ``data``, where texts begin at ``starts``, and the place in them where each text's words begin."""
+    power, inverse = _powers(len(data))
+    word = _IN_WORD[data]
+    first = np.zeros(len(data) + 1, bool)
+    first[starts] = True
+    first[-1] = True
+    begins = np.flatnonzero(word & (first[:-1] | ~np.concatenate([[False], word[:-1]])))
+    ends = np.flatnonzero(word & (first[1:] | ~np.concatenate([word[1:], [False]]))) + 1
+    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_LETTER[data] * power[: len(data)])])
+    return _mix((total[ends] - total[begins]) * inverse[begins]), np.searchsorted(begins, starts)
+
+
+def _texts(column: pa.Array) -> Iterator[tuple[int, int, list[np.ndarray]]]:
+    """(from, to, word hashes of each text): runs of texts of bounded size; null texts have no words."""
+    data = np.frombuffer(column.buffers()[2] or b"", np.uint8)
+    at = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1]
+    i = 0
+    while i < len(column):
+        j = max(i + 1, min(i + TEXTS, int(np.searchsorted(at, at[i] + PIECE, "right")) - 1))
+        if at[j] - at[i] <= PIECE:
+            hashes, begins = word_hashes(data[at[i] : at[j]], (at[i:j] - at[i]).astype(np.int64))
+            yield i, j, np.split(hashes, begins[1:])
+        else:  # one long text, in pieces that end at a blank
+            parts, low = [np.empty(0, np.uint64)], int(at[i])
+            while low < at[j]:
+                high = low + PIECE
+                while high < at[j] and not (blank := np.flatnonzero(~_IN_WORD[data[high : min(high + PIECE, at[j])]])).size:
+                    high += PIECE
+                high = high + int(blank[0]) if high < at[j] else int(at[j])
+                parts.append(word_hashes(data[low:high], np.zeros(1, np.int64))[0])
+                low = high
+            yield i, j, [np.concatenate(parts)]
+        i = j
+
+
+def sequence_keys(words: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Two hashes of each text's word sequence; zero without words."""
+    sizes = np.array([len(w) for w in words])
+    out = []
+    for salt in (np.uint64(0xD6E8FEB86659FD93), np.uint64(0xA0761D6478BD642F)):
+        places = [_mix(w + np.arange(1, len(w) + 1, dtype=np.uint64) * salt) for w in words]
+        sums = np.zeros(len(words), np.uint64)
+        if (sizes > 0).any():
+            sums[sizes > 0] = np.add.reduceat(np.concatenate(places), np.concatenate([[0], np.cumsum(sizes[sizes > 0])[:-1]]))
+        out.append(sums.view(np.int64))
+    return out[0], out[1]
+
+
 def shingle_sets(words: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     """Distinct shingle hashes of each text, end to end, and their ends."""
     sets = []
     for w in words:
-        w = w.view(np.uint64)
         if len(w) == 0:
             sets.append(w)
             continue
         k = min(SHINGLE, len(w))
         h = np.full(len(w) - k + 1, k, dtype=np.uint64)
         for i in range(k):
-            h = h * np.uint64(0x9E3779B97F4A7C15) + w[i : len(w) - k + 1 + i]
+            h = h * np.uint64(_BASE) + w[i : len(w) - k + 1 + i]
         sets.append(np.unique(_mix(h)))
     return (np.concatenate(sets) if sets else np.empty(0, np.uint64)), np.cumsum([len(s) for s in sets], dtype=np.int64)
 
@@ -82,9 +150,11 @@ def minima(flat: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """(PERMS, texts) minima; texts must not be empty."""
     starts = np.concatenate([[0], ends[:-1]]).astype(np.int64)
     low = flat.astype(np.uint32)
-    out = np.empty((PERMS, len(ends)), np.uint32)
+    out, moved = np.empty((PERMS, len(ends)), np.uint32), np.empty_like(low)
     for i in range(PERMS):
-        out[i] = np.minimum.reduceat(low * _MULT[i] + _ADD[i], starts)
+        np.multiply(low, _MULT[i], out=moved)
+        np.add(moved, _ADD[i], out=moved)
+        np.minimum.reduceat(moved, starts, out=out[i])
     return out
 
 
@@ -111,30 +181,22 @@ def band_keys(mins: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(key.T).view(np.int64)
 
 
-def _lists(column: pa.Array) -> list[np.ndarray]:
-    flat, at = column.values.to_numpy(zero_copy_only=False), column.offsets.to_numpy()
-    return [flat[i:j] for i, j in zip(at, at[1:], strict=False)]
-
-
 def _fixed_lists(a: np.ndarray) -> pa.Array:
     n, k = a.shape
     return pa.ListArray.from_arrays(pa.array(np.arange(0, n * k + 1, k), pa.int32()), pa.array(a.reshape(-1), pa.int64()))
 
 
-def hashed(docs: DataFrame) -> DataFrame:
-    """(doc_id, k1, k2, w): the id, two hashes of the word sequence, the words' hashes."""
-    words = docs.select(F.col("doc_id").cast("long").alias("doc_id"), common.space_words(F.col("text")).alias("words"))
-    return words.select("doc_id", F.xxhash64("words").alias("k1"), F.xxhash64(F.lit(7), "words").alias("k2"), F.transform("words", lambda x: F.xxhash64(x)).alias("w"))
+def _bytes(docs: DataFrame, *more: str | Column) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), *more, F.coalesce(F.col("text").cast("binary"), F.lit(b"")).alias("text"))
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """(doc_id, k1, k2, n_shingles, sig, bands); sig and bands are null for empty sets."""
+    """(doc_id, text_key, k1, k2, n_shingles, sig, bands): two hashes of the word sequence; sig and bands are null for empty sets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                b = whole.slice(at, 256)
-                words = _lists(b.column("w"))
+            for i, j, words in _texts(whole.column("text")):
+                k1, k2 = sequence_keys(words)
                 flat, ends = shingle_sets(words)
                 sizes = np.diff(np.concatenate([[0], ends]))
                 full = sizes > 0
@@ -142,25 +204,28 @@ def signatures(docs: DataFrame) -> DataFrame:
                 where = np.where(full, np.cumsum(full) - 1, -1)
                 pick = pa.array(where, pa.int64(), mask=~full)
                 yield pa.RecordBatch.from_arrays(
-                    [b.column("doc_id"), b.column("k1"), b.column("k2"), pa.array(sizes, pa.int64()), _fixed_lists(packed(mins)).take(pick), _fixed_lists(band_keys(mins)).take(pick)],
-                    names=["doc_id", "k1", "k2", "n_shingles", "sig", "bands"],
+                    [whole.column("doc_id").slice(i, j - i), whole.column("text_key").slice(i, j - i), pa.array(k1), pa.array(k2), pa.array(sizes, pa.int64()), _fixed_lists(packed(mins)).take(pick), _fixed_lists(band_keys(mins)).take(pick)],
+                    names=["doc_id", "text_key", "k1", "k2", "n_shingles", "sig", "bands"],
                 )
 
-    return hashed(docs).mapInArrow(run, "doc_id long, k1 long, k2 long, n_shingles long, sig array<long>, bands array<long>")
+    return _bytes(docs, F.xxhash64("text").alias("text_key")).mapInArrow(run, "doc_id long, text_key long, k1 long, k2 long, n_shingles long, sig array<long>, bands array<long>")
 
 
-def full_sets(docs: DataFrame) -> DataFrame:
-    """(doc_id, items): the distinct shingle hashes."""
+def full_sets(docs: DataFrame, classes: DataFrame) -> DataFrame:
+    """(node, items): the distinct shingle hashes of classes (node, id, k1, k2), from the rows that hold their words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                b = whole.slice(at, 256)
-                flat, ends = shingle_sets(_lists(b.column("w")))
+            for i, j, words in _texts(whole.column("text")):
+                k1, k2 = sequence_keys(words)
+                one, two = (whole.column(c).slice(i, j - i).to_numpy() for c in ("k1", "k2"))
+                same = np.flatnonzero((one == k1) & (two == k2))
+                flat, ends = shingle_sets([words[x] for x in same])
                 offsets = pa.array(np.concatenate([[0], ends]), pa.int32())
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.ListArray.from_arrays(offsets, pa.array(flat.view(np.int64)))], names=["doc_id", "items"])
+                yield pa.RecordBatch.from_arrays([whole.column("node").slice(i, j - i).take(pa.array(same)), pa.ListArray.from_arrays(offsets, pa.array(flat.view(np.int64)))], names=["node", "items"])
 
-    return hashed(docs).select("doc_id", "w").mapInArrow(run, "doc_id long, items array<long>")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(classes.select(F.col("id").alias("doc_id"), "k1", "k2", "node"), "doc_id")
+    return _bytes(texts, "k1", "k2", "node").drop("doc_id").mapInArrow(run, "node long, items array<long>").dropDuplicates(["node"])
 
 
 def estimate(a: str, b: str) -> Column:
@@ -183,85 +248,116 @@ def _alike(a: str, b: str) -> Column:
     return (small * 100 >= large * PERCENT) & (estimate(f"{a}_sig", f"{b}_sig") >= LEAST_ESTIMATE)
 
 
-def confirmed(docs: DataFrame, pairs: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose full sets are similar enough."""
-    busy = common.staged(pairs.groupBy("a").agg(F.count("*").alias("pairs_of_a")), "busy")
+def confirmed(docs: DataFrame, classes: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The staged pairs (a, b) of classes whose full sets are similar enough."""
+    busy = pairs.groupBy("a").agg(F.count("*").alias("pairs_of_a"))
     salts = F.greatest(F.ceil(F.col("pairs_of_a") / SALT_ROWS), F.lit(1)).cast("int")
-    ids = common.staged(pairs.select(F.col("a").alias("doc_id")).unionAll(pairs.select("b")).distinct(), "members")
-    sets = common.staged(full_sets(docs.join(ids, "doc_id", "left_semi")).dropDuplicates(["doc_id"]), "sets")
+    nodes = pairs.select(F.col("a").alias("node")).unionAll(pairs.select("b")).distinct()
+    sets = common.staged(full_sets(docs, classes.join(nodes, "node", "left_semi")), "sets")
     salted = pairs.join(busy, "a").select("a", "b", F.pmod(F.xxhash64("b"), salts).cast("int").alias("salt"))
-    ones = sets.join(busy, sets["doc_id"] == busy["a"]).select("a", F.col("items").alias("a_items"), F.explode(F.sequence(F.lit(0), salts - 1)).alias("salt"))
-    others = salted.join(sets.select(F.col("doc_id").alias("b"), F.col("items").alias("b_items")), "b")
+    ones = sets.join(busy, sets["node"] == busy["a"]).select("a", F.col("items").alias("a_items"), F.explode(F.sequence(F.lit(0), salts - 1)).alias("salt"))
+    others = salted.join(sets.select(F.col("node").alias("b"), F.col("items").alias("b_items")), "b")
     both = others.join(ones, ["a", "salt"])
     common_items = F.size(F.array_intersect("a_items", "b_items"))
     union = F.size("a_items") + F.size("b_items") - common_items
-    return both.where(common_items * 100 >= union * PERCENT).select("a", "b")
+    good = common.staged(both.where(common_items * 100 >= union * PERCENT).select("a", "b"), "links")
+    common.freed(sets)
+    return good
 
 
-def near_groups(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept), a row a document."""
-    rows = common.staged(signatures(docs), "signatures")
+def _groups(rows: DataFrame, docs: DataFrame) -> DataFrame:
+    """(k1, k2, component, component_id): the component of every class of staged ``rows``, and its smallest doc_id."""
     full = rows.where("n_shingles > 0 and doc_id is not null")
-    classes = common.staged(
-        full.groupBy("k1", "k2").agg(F.min("doc_id").alias("id"), F.first("n_shingles").alias("n"), F.first("sig").alias("sig"), F.first("bands").alias("bands")), "classes"
-    )
-    members = classes.select(F.col("id"), F.explode("bands").alias("bucket"))
-    shared = common.staged(members.groupBy("bucket").agg(F.count("*").alias("many")).where("many > 1"), "shared-buckets")
-    held = common.staged(members.join(shared, "bucket"), "bucket-members")
+    classes = full.groupBy("k1", "k2").agg(F.min("doc_id").alias("id"), F.first("n_shingles").alias("n"), F.first("sig").alias("sig"), F.first("bands").alias("bands"))
+    classes = common.staged(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
+    members = classes.select("node", F.explode("bands").alias("bucket"))
+    held = common.staged(members.join(members.groupBy("bucket").agg(F.count("*").alias("many")).where("many > 1"), "bucket"), "bucket-members")
     # A text at the middle of its copies meets more of them in its buckets than any of them does.
-    weights = held.groupBy("id").agg(F.sum("many").alias("weight"))
-    own = common.staged(held.select("bucket", "id").join(weights, "id").withColumn("comp", F.col("id")), "bucket-weights")
-    side = lambda p: classes.select(F.col("id").alias(p), F.col("n").alias(f"{p}_n"), F.col("sig").alias(f"{p}_sig"))
-    tested = links = None
-    groups = own.select(F.col("id").alias("node"), F.col("comp").alias("component")).distinct()
+    weights = held.groupBy("node").agg(F.sum("many").alias("weight"))
+    own = common.staged(held.join(weights, "node").withColumn("comp", F.col("node")), "bucket-weights")
+    common.freed(held)
+    side = lambda p: classes.select(F.col("node").alias(p), F.col("n").alias(f"{p}_n"), F.col("sig").alias(f"{p}_sig"))
+    tested = links = groups = None
     for turn in range(LEAD_ROUNDS):
-        top = own.groupBy("bucket").agg(F.max(F.struct("weight", -F.col("id"), "comp")).alias("top"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
+        top = own.groupBy("bucket").agg(F.max(F.struct("weight", -F.col("node"), "comp")).alias("top"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
         top = common.staged(top.select("bucket", F.col("top.weight").alias("lead_weight"), (-F.col("top.col2")).alias("lead"), F.col("top.comp").alias("lead_comp")), f"leads-{turn}")
-        pairs = own.join(top, "bucket").where("comp <> lead_comp").groupBy(F.col("id").alias("b")).agg(F.max(F.struct("lead_weight", -F.col("lead"))).alias("best"))
+        pairs = own.join(top, "bucket").where("comp <> lead_comp").groupBy(F.col("node").alias("b")).agg(F.max(F.struct("lead_weight", -F.col("lead"))).alias("best"))
         pairs = pairs.select((-F.col("best.col2")).alias("a"), "b")
         alike = pairs.join(side("b"), "b").join(side("a"), "a").where(_alike("a", "b")).select("a", "b")
         alike = common.staged(alike if tested is None else alike.join(tested, ["a", "b"], "left_anti"), f"pairs-{turn}")
+        common.freed(top)
         if alike.isEmpty():
             break
-        good = common.staged(confirmed(docs, alike), f"links-{turn}")
+        good = confirmed(docs, classes, alike)
         tested = alike if tested is None else tested.unionByName(alike)
         links = good if links is None else links.unionByName(good)
         groups = components(links)
-        own = own.drop("comp").join(groups.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("component", "id")).drop("component")
-        own = common.staged(own, f"bucket-groups-{turn}")
-
-    # What the leads left apart: all pairs of different components within a bucket.
-    split = own.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("bucket")
-    wide = own.join(common.staged(split, "split-buckets"), "bucket", "left_semi").join(classes.select("id", "n", "sig", "bands"), "id")
+        moved = own.drop("comp").join(groups, "node", "left").withColumn("comp", F.coalesce("component", "node")).drop("component")
+        moved = common.staged(moved, f"bucket-groups-{turn}")
+        common.freed(own)
+        own = moved
+
+    # What the leads left apart: all pairs of different components within a bucket, full buckets dealt out by salt.
+    split = own.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("many")).where("lo < hi")
+    salts = F.ceil(F.col("many") / SALT_MEMBERS).cast("int")
+    wide = own.drop("many").join(split.select("bucket", salts.alias("salts")), "bucket").join(classes.select("node", "n", "sig", "bands"), "node")
     wide = common.staged(wide, "split-members")
-    named = lambda p: wide.select("bucket", F.col("id").alias(p), *[F.col(c).alias(f"{p}_{c}") for c in ("comp", "n", "sig", "bands")])
+    named = lambda p, salt: wide.select("bucket", salt.alias("salt"), F.col("node").alias(p), *[F.col(c).alias(f"{p}_{c}") for c in ("comp", "n", "sig", "bands")])
+    one = named("a", F.pmod(F.xxhash64("node"), F.col("salts")).cast("int"))
+    every = named("b", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)))
     once = F.array_min(F.array_intersect("a_bands", "b_bands")) == F.col("bucket")  # of the buckets that two texts share, one
-    rest = named("a").join(named("b"), "bucket").where((F.col("a_comp") != F.col("b_comp")) & (F.col("a") < F.col("b")) & _alike("a", "b") & once)
+    rest = one.join(every, ["bucket", "salt"]).where((F.col("a_comp") != F.col("b_comp")) & (F.col("a") < F.col("b")) & _alike("a", "b") & once)
     rest = rest.select("a", "b")
     if tested is not None:
         both = tested.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
         rest = rest.join(both, ["a", "b"], "left_anti")
     rest = common.staged(rest, "rest-pairs")
+    common.freed(own, wide)
     if not rest.isEmpty():
-        good = common.staged(confirmed(docs, rest), "rest-links")
-        groups = components(good if links is None else links.unionByName(good))
-    ends = classes.select("k1", "k2", "id").join(groups.withColumnRenamed("node", "id"), "id", "left").select("k1", "k2", F.coalesce("component", "id").alias("component"))
-    ends = common.staged(ends, "class-groups")
-    joined = rows.select("doc_id", "k1", "k2", "n_shingles").join(ends, ["k1", "k2"], "left")
-    component = F.when(F.col("doc_id").isNotNull(), F.coalesce(F.when(F.col("n_shingles") > 0, F.col("component")), F.col("doc_id")))
-    return joined.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+        good = confirmed(docs, classes, rest)
+        links = good if links is None else links.unionByName(good)
+        groups = components(links)
+    if groups is None:
+        return classes.select("k1", "k2", F.col("node").alias("component"), F.col("id").alias("component_id"))
+    linked = classes.select("k1", "k2", "id", "node").join(groups, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    least = groups.join(classes.select("node", "id"), "node").groupBy("component").agg(F.min("id").alias("least"))
+    return linked.join(least, "component", "left").select("k1", "k2", "component", F.coalesce("least", "id").alias("component_id"))
+
+
+def near_groups(docs: DataFrame) -> DataFrame:
+    """(doc_id, n_shingles, component_id, kept), a row a document, then its text's hash and the number of its group (null without words)."""
+    rows = common.staged(signatures(docs), "signatures")
+    ends = common.staged(_groups(rows, docs), "class-groups")
+    joined = rows.drop("sig", "bands").join(ends, ["k1", "k2"], "left")
+    linked = F.col("n_shingles") > 0
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce(F.when(linked, F.col("component_id")), F.col("doc_id")))
+    kept = F.coalesce(F.col("doc_id") == component, F.lit(True))
+    return joined.select("doc_id", "n_shingles", component.alias("component_id"), kept.alias("kept"), "text_key", F.when(linked, F.col("component")).alias("component"))
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """``docs`` with one document of each group, its smallest id; of repeated ids one row."""
-    kept = common.staged(near_groups(docs).where("kept and doc_id is not null").select(F.col("doc_id").alias("_kept_id")).distinct(), "kept")
-    once = Window.partitionBy("_kept_id").orderBy(F.xxhash64("text"))
-    named = docs.join(kept, docs["doc_id"] == kept["_kept_id"]).withColumn("_nth_row", F.row_number().over(once)).where("_nth_row = 1")
-    return named.select(*docs.columns).unionByName(docs.where("doc_id is null"))
+    """``docs`` with one document of each group, its smallest id, and all rows without id.
+
+    Where an id comes more than once, one row of each of its groups stays, and of its rows without words one.
+    """
+    near = common.staged(near_groups(docs).where("kept and doc_id is not null").select("doc_id", "text_key", "component"), "kept")
+    ids = near.groupBy("doc_id").agg(F.count("*").alias("rows"))
+    singles, many = ids.where("rows = 1"), ids.where("rows > 1")
+    key = lambda t: F.col("doc_id") == t["_kept_id"]
+    one = singles.select(F.col("doc_id").alias("_kept_id"))
+    inner = docs.join(one, key(one), "left_semi").unionByName(docs.where("doc_id is null"))
+    if many.isEmpty():
+        return inner
+    texts = near.join(many, "doc_id").groupBy("doc_id", "component").agg(F.min("text_key").alias("key"))
+    texts = texts.select(F.col("doc_id").alias("_kept_id"), F.col("key").alias("_kept_text")).distinct()
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    nth = F.row_number().over(Window.partitionBy("_kept_id", "_kept_text").orderBy(F.xxhash64(whole)))
+    found = docs.join(texts, key(texts) & (F.xxhash64("text") == texts["_kept_text"])).select(whole.alias("_row"), "_kept_id", "_kept_text")
+    return inner.unionByName(found.withColumn("_nth", nth).where("_nth = 1").select("_row.*"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_groups(common.load(spark, sf_dir, "documents"))
+    return near_groups(common.load(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id", "kept")
 
 
 def sql() -> str:

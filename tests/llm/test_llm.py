@@ -2,12 +2,14 @@
 
 import collections
 import random
+import re
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from critroute.llm import chat, cover_tree, html_text, language_model, licenses, metric_tree, mixing, near_text, packing, quality
+from critroute.llm import chat, common, cover_tree, html_text, language_model, licenses, metric_tree, mixing, near_text, packing, quality
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -71,7 +73,35 @@ def test_near_groups_match_brute_force(odd_docs):
     assert by_id[3].n_shingles == 0 and by_id[3].kept and by_id[None].kept and by_id[None].component_id is None
     kept = near_text.keep_one(odd_docs)
     assert kept.columns == odd_docs.columns
-    assert sorted(r.doc_id for r in kept.where("doc_id is not null").collect()) == [0, 3, 4, 5, 6, 7]
+    assert sorted(r.doc_id for r in kept.where("doc_id is not null").collect()) == [0, 3, 4, 5, 6, 6, 7]
+    assert kept.where("doc_id is null").count() == 1
+
+
+def test_near_groups_of_repeated_ids_follow_each_text(spark):
+    words = [f"w{i}" for i in range(80)]
+    other = [f"v{i}" for i in range(80)]
+    a, a2, b = " ".join(words), " ".join([*words[:40], "x", *words[41:]]), " ".join(other)
+    rows = [(5, a, 1), (5, b, 2), (5, b, 3), (3, a2, 4), (9, b, 5), (9, a, 6), (5, "", 7), (5, None, 8)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, _nth int")
+    got = sorted((r.doc_id, r.n_shingles > 0, r.component_id, r.kept) for r in near_text.near_groups(docs).collect())
+    assert got == [(3, True, 3, True), (5, False, 5, True), (5, False, 5, True), (5, True, 3, False), (5, True, 5, True), (5, True, 5, True), (9, True, 3, False), (9, True, 5, False)]
+    kept = near_text.keep_one(docs)
+    assert kept.columns == docs.columns
+    assert sorted((r.doc_id, r.text or "") for r in kept.collect()) == [(3, a2), (5, ""), (5, b)]
+
+
+def test_words_are_hashed_alike_in_pieces_and_whole(monkeypatch):
+    rng = random.Random(1)
+    texts = ["", " \t ", "A b  C\x0b d\re\nf", "é Ü ü " * 30, "x" * 300 + " y " + "z" * 200, "The the THE"] + [" ".join(rng.choice("abc") for _ in range(rng.randint(0, 60))) for _ in range(40)]
+    column = pa.array([b"before", *(t.encode() for t in texts)], pa.binary()).slice(1)
+    whole = [w.tolist() for _, _, ws in near_text._texts(column) for w in ws]
+    monkeypatch.setattr(near_text, "PIECE", 64)
+    assert [w.tolist() for _, _, ws in near_text._texts(column) for w in ws] == whole
+    seen = {}
+    for text, hashes in zip(texts, whole, strict=True):
+        words = re.findall(r"[^\x20\x09-\x0D]+", text.translate(str.maketrans(common.UPPER, common.LOWER)))
+        assert len(words) == len(hashes) and all(seen.setdefault(w, h) == h for w, h in zip(words, hashes, strict=True))
+    assert len(set(seen.values())) == len(seen)
 
 
 def test_signatures_of_short_texts_keep_links():
