@@ -351,7 +351,7 @@ def keep_one(docs: DataFrame) -> DataFrame:
     texts = near.join(many, "doc_id").groupBy("doc_id", "component").agg(F.min("text_key").alias("key"))
     texts = texts.select(F.col("doc_id").alias("_kept_id"), F.col("key").alias("_kept_text")).distinct()
     whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    nth = F.row_number().over(Window.partitionBy("_kept_id", "_kept_text").orderBy(F.xxhash64(whole)))
+    nth = F.row_number().over(Window.partitionBy("_kept_id", "_kept_text").orderBy(F.xxhash64("_row")))
     found = docs.join(texts, key(texts) & (F.xxhash64("text") == texts["_kept_text"])).select(whole.alias("_row"), "_kept_id", "_kept_text")
     return inner.unionByName(found.withColumn("_nth", nth).where("_nth = 1").select("_row.*"))
 
