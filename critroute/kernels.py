@@ -55,6 +55,15 @@ def undominated(v: np.ndarray) -> np.ndarray:
     return keep
 
 
+def undominated_in_groups(v: np.ndarray, cuts: np.ndarray) -> np.ndarray:
+    """``undominated`` of each group of rows ``cuts[i]`` to ``cuts[i + 1]``."""
+    keep = np.ones(len(v), bool)
+    for i in np.flatnonzero(np.diff(cuts) > 1):
+        rows = slice(cuts[i], cuts[i + 1])
+        keep[rows] = undominated(v[rows])
+    return keep
+
+
 def sky(v: np.ndarray) -> np.ndarray:
     """Distinct undominated rows."""
     v = np.unique(v, axis=0) if len(v) > 1 else v

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import staged
 from . import cube, dominance
 from .space import criteria, subspaces
 
@@ -66,9 +67,9 @@ def block_filter(rows: DataFrame, keys: list[str], n: int, k: int, seed: DataFra
     always kept, since only true vectors discard others.
     """
     names = criteria(n)
-    product = F.lit(1).cast("long")
+    product = F.lit(1.0)
     for c in names:
-        product = product * F.col(c)  # the integer whose logarithm is the entropy
+        product = product * F.col(c).cast("double")  # its logarithm is the entropy; exact below 2^53, never too large
     order = Window.partitionBy(*keys).orderBy(product, *names)
     source = (seed if seed is not None else rows).select(*keys, *names).distinct()
     block = source.withColumn("_nth", F.row_number().over(order)).where(F.col("_nth") <= k)
@@ -144,6 +145,56 @@ def concat_hops(left: DataFrame, right: DataFrame, n: int, order: str = "subspac
     return dominance.skyline(sums.drop("hop").distinct(), ["src", "dst"], full, "two_phase")
 
 
+def clip(rows: DataFrame, limits: dict[str, int]) -> DataFrame:
+    """Rows within all limits (criterion -> greatest value); costs add up, so a longer path never comes back within."""
+    ok = F.lit(True)
+    for c, k in limits.items():
+        ok = ok & (F.col(c) <= k)
+    return rows.where(ok)
+
+
+def hop_witness(boxes: DataFrame, limits: dict[str, int], rule: str = "witness") -> DataFrame:
+    """Hops (src, dst, hop, w_lo) that can hold the lightest path within the limits.
+
+    ``witness``: gone if the lower corner is beyond a limit, or its weight is
+    above the least weight of a hop whose upper corner is within all limits.
+    ``box_clip``: boxes are cut at the limits and compared in the whole space;
+    a cut corner is no path, so that reading loses answers and is for comparison.
+    """
+    low = clip(boxes.select("*", *[F.col(f"{c}_lo").alias(c) for c in limits]), limits).drop(*limits)
+    if rule == "box_clip":
+        names = ["w", *limits]
+        cut = low.select(*[c for c in low.columns if c not in [f"{x}_hi" for x in limits]], *[F.least(f"{c}_hi", F.lit(k)).alias(f"{c}_hi") for c, k in limits.items()])
+        rivals = cut.select(F.col("src").alias("_s"), F.col("dst").alias("_d"), *[F.col(f"{c}_hi").alias(f"_h_{c}") for c in names])
+        le, lt = F.lit(True), F.lit(False)
+        for c in names:
+            le, lt = le & (F.col(f"_h_{c}") <= F.col(f"{c}_lo")), lt | (F.col(f"_h_{c}") < F.col(f"{c}_lo"))
+        return cut.join(rivals, (F.col("src") == F.col("_s")) & (F.col("dst") == F.col("_d")) & le & lt, "left_anti").select("src", "dst", "hop", "w_lo")
+    fits = F.lit(True)
+    for c, k in limits.items():
+        fits = fits & (F.col(f"{c}_hi") <= k)
+    bound = F.min(F.when(fits, F.col("w_lo"))).over(Window.partitionBy("src", "dst"))
+    return low.withColumn("_bound", bound).where("_bound is null or w_lo <= _bound").select("src", "dst", "hop", "w_lo")
+
+
+def first_feasible(left: DataFrame, right: DataFrame, n: int, limits: dict[str, int]) -> DataFrame:
+    """(src, dst, vector): the lexicographically least sum within the limits.
+
+    The hop of least weight is summed first; of the others only those follow
+    whose least weight does not exceed the answer it gave.
+    """
+    names, keys = criteria(n), ["src", "dst"]
+    a, b = clip(left, limits), clip(right, limits)
+    hops = hop_witness(hop_boxes(a, b, n), limits)
+    nth = F.row_number().over(Window.partitionBy(*keys).orderBy("w_lo", "hop"))
+    hops = staged(hops.withColumn("nth", nth), "hops")
+    least = lambda df: df.groupBy(*keys).agg(F.min(F.struct(*names)).alias("best")).select(*keys, "best.*")
+    summed = lambda some: clip(concat(a, b, n).join(some, ["src", "dst", "hop"], "left_semi"), limits)
+    first = staged(least(summed(hops.where("nth = 1"))), "first")
+    open_ = hops.where("nth > 1").join(first.select(*keys, F.col("w").alias("_w")), keys, "left").where("_w is null or w_lo <= _w")
+    return least(first.unionByName(least(summed(open_))))
+
+
 def hop_prune_2d(boxes: DataFrame, a: str, b: str) -> DataFrame:
     """Hops kept in two criteria by one sort and a running minimum of upper corners."""
     by = Window.partitionBy("src", "dst")
@@ -177,4 +228,4 @@ def subsets_pruned(rows: DataFrame, keys: list[str], n: int) -> DataFrame:
     return best.select(*keys, *names, ruled.cast("long").alias("pruned"))
 
 
-__all__ = ["block_filter", "concat", "concat_cube", "concat_hops", "cube", "dominator_lists", "entropy", "hop_boxes", "hop_candidates", "hop_cube", "hop_prune_2d", "subsets_pruned", "subspace_ranges"]
+__all__ = ["block_filter", "clip", "concat", "concat_cube", "concat_hops", "cube", "dominator_lists", "entropy", "first_feasible", "hop_boxes", "hop_candidates", "hop_cube", "hop_prune_2d", "hop_witness", "subsets_pruned", "subspace_ranges"]

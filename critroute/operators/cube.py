@@ -77,6 +77,41 @@ def case_iv_test(rows: DataFrame, keys: list[str], n: int, strict: bool = False)
     return pairs.groupBy(*keys, *names, "is_skyline").agg((~F.bool_or(everywhere)).alias("accepted"))
 
 
+def _two_dim_cases(rows: DataFrame, keys: list[str], n: int, case: str) -> tuple[DataFrame, DataFrame]:
+    """Distinct vectors, and those of one case, which pairs of criteria alone tell."""
+    names = criteria(n)
+    distinct = dominance.distinct_vectors(rows, keys, names)
+    return distinct, path_case(distinct, keys, n).where(F.col("path_case") == case).select(*keys, *names)
+
+
+def derive_tied(rows: DataFrame, keys: list[str], n: int) -> DataFrame:
+    """(keys, vector, is_skyline) of the paths that are tied, and nowhere dominated, in every pair of criteria.
+
+    Nothing beats such a path in a pair of criteria, so a rival that beat it in
+    the whole space would beat it in some pair that holds the better criterion: it is in the skyline.
+    """
+    return _two_dim_cases(rows, keys, n, "II")[1].withColumn("is_skyline", F.lit(True))
+
+
+def derive_partly_tied(rows: DataFrame, keys: list[str], n: int) -> DataFrame:
+    """(keys, vector, is_skyline) of the paths that are tied in some pairs of criteria and dominated in all others.
+
+    In a pair where the path is tied and undominated, only its partners there,
+    equal in both criteria, can dominate it in the whole space; so the path is tested against those alone.
+    """
+    names = criteria(n)
+    distinct, cases = _two_dim_cases(rows, keys, n, "III")
+    bits = dominance.dominated_bits(distinct, keys, n).join(cases, [*keys, *names], "left_semi")
+    two = [(i, m) for i, m in enumerate(subspaces(n)) if m.bit_count() == 2]
+    open_ = F.coalesce(*[F.when(_has(F.col("tied"), i) & ~_has(F.col("lost"), i), F.lit(m)) for i, m in two])
+    mine = bits.select(*keys, *names, open_.alias("pair"), *[F.col(c).alias(f"m_{c}") for c in names])
+    at = lambda side: F.struct(*[F.when(F.col("pair").bitwiseAND(F.lit(1 << i)) > 0, F.col(f"{side}{c}")).alias(c) for i, c in enumerate(names)])
+    rivals = distinct.select(*keys, *[F.col(c).alias(f"r_{c}") for c in names]).withColumn("pair", F.explode(F.array(*[F.lit(m) for _, m in two])))
+    partners = rivals.withColumn("at", at("r_")).join(mine.withColumn("at", at("m_")), [*keys, "pair", "at"], "right")
+    beaten = F.coalesce(dominance.dominates("r_", "m_", (1 << n) - 1), F.lit(False))
+    return partners.groupBy(*keys, *names).agg((~F.bool_or(beaten)).alias("is_skyline"))
+
+
 def exclusive_level(rows: DataFrame, keys: list[str], n: int) -> DataFrame:
     """(keys, vector, level): the smallest number of criteria in which a path is undominated."""
     return dominance.skyline_all(rows, keys, n).groupBy(*keys, *criteria(n)).agg(F.min(F.bit_count("mask")).cast("int").alias("level"))

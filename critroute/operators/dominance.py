@@ -14,6 +14,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -73,7 +74,7 @@ def skyline(df: DataFrame, keys: list[str], mask: int, method: str = "two_phase"
 
     ``anti``: left anti join on the keys with dominance as its condition.
     ``hof``: rows of a key as an array, filtered against itself.
-    ``arrow``: one numpy kernel call a key.
+    ``arrow``: the numpy kernel over rows sorted by key.
     ``two_phase``: the kernel for each salt of a key, then for the key.
     """
     names = columns_of(mask)
@@ -99,16 +100,51 @@ def skyline(df: DataFrame, keys: list[str], mask: int, method: str = "two_phase"
         kept = packed.select(*keys, F.inline(F.filter("rows", lambda r: ~beaten(r))))
         return kept.select(*df.columns)
     if method in ("arrow", "two_phase"):
-        def kernel(table: pa.Table) -> pa.Table:
-            return table.filter(pa.array(kernels.undominated(kernels.matrix(table, names))))
-
         if method == "two_phase":
             salted = df.withColumn("_salt", F.pmod(F.xxhash64(*names), F.lit(SALTS)))
-            df = salted.groupBy(*keys, "_salt").applyInArrow(kernel, salted.schema).drop("_salt")
-        return df.groupBy(*keys).applyInArrow(kernel, df.schema)
+            df = by_key(salted, [*keys, "_salt"], names).drop("_salt")
+        return by_key(df, keys, names)
     raise ValueError(f"no skyline method {method}")
 
 
+def by_key(df: DataFrame, keys: list[str], names: list[str], first: str | None = None) -> DataFrame:
+    """Undominated rows of each key, in one pass over rows sorted by key.
+
+    Batches hold many keys, so a key costs no call of its own; a key that goes
+    on over batches is reduced to its skyline so far. Equal rows stay; with
+    ``first`` only the one with the largest value of that column does.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None
+
+        def reduced(table: pa.Table) -> tuple[pa.Table, int]:
+            """Kept rows, and the place from which the last key's rows stand."""
+            codes = np.column_stack([table.column(k).combine_chunks().dictionary_encode().indices.fill_null(-1).to_numpy() for k in keys]) if keys else np.zeros((table.num_rows, 1))
+            cuts = np.flatnonzero(np.concatenate([[True], (codes[1:] != codes[:-1]).any(axis=1), [True]]))
+            v = kernels.matrix(table, names)
+            keep = kernels.undominated_in_groups(v, cuts)
+            if first:
+                again = np.concatenate([[False], (v[1:] == v[:-1]).all(axis=1)])
+                again[cuts[:-1]] = False
+                keep &= ~again
+            return table.filter(pa.array(keep)), int(keep[: cuts[-2]].sum())
+
+        for batch in batches:
+            table = pa.Table.from_batches([batch])
+            table = table if held is None else pa.concat_tables([held, table])
+            if table.num_rows:
+                kept, at = reduced(table.combine_chunks())
+                yield from kept.slice(0, at).to_batches()
+                held = kept.slice(at)
+        if held is not None:
+            yield from held.to_batches()
+
+    order = [*keys, *names, F.col(first).desc()] if first else keys
+    placed = df.repartition(*keys) if keys else df.coalesce(1)
+    return placed.sortWithinPartitions(*order).mapInArrow(run, df.schema)
+
+
 def skyline_sql(table: str, keys: list[str], names: list[str], extra: str = "") -> str:
     """Undominated rows of a DuckDB relation."""
     same = " and ".join([f"r.{k} = m.{k}" for k in keys] or ["true"])
@@ -175,10 +211,6 @@ def approx_skyline(df: DataFrame, keys: list[str], n: int, eps_percent: int) ->
     """
     names = criteria(n)
     ratio = 1 + eps_percent / 100
-    cell = [F.floor(F.log(F.lit(ratio), F.col(c).cast("double"))).alias(f"_g_{c}") for c in names]
+    cell = [F.floor(F.log(ratio, F.col(c).cast("double"))).alias(f"_g_{c}") for c in names]
     one = df.select(*keys, *names, *cell).groupBy(*keys, *[f"_g_{c}" for c in names]).agg(F.min(F.struct(*names)).alias("v"))
     return skyline(one.select(*keys, "v.*"), keys, (1 << n) - 1, "arrow")
-
-
-def arrow_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:  # pragma: no cover - identity for explain tests
-    yield from batches

@@ -9,6 +9,7 @@ subspaces of each vector (``cube``).
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pandas as pd
@@ -40,6 +41,13 @@ class Index:
     mode: str
     directed: bool
 
+    @cached_property
+    def corners(self) -> DataFrame:
+        """(tree_id, mask, v, anc, dir, <c>_lo, <c>_hi): the box of every label's vectors."""
+        names = criteria(self.n)
+        ends = [f(c).alias(f"{c}_{e}") for c in names for f, e in ((F.min, "lo"), (F.max, "hi"))]
+        return staged(self.labels.groupBy("tree_id", "mask", "v", "anc", "dir").agg(*ends), "corners")
+
 
 def _shape(names: list[str]) -> str:
     return "kind string, tree_id int, mask int, v long, rank int, parent long, depth int, bag array<long>, ancestors array<long>, anc long, dir string, " + ", ".join(f"{c} long" for c in names) + ", cuboids long, sums long, after_block long, hops long, hops_kept long, height int, width int"

@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .. import kernels
-from ..baselines.expand import expand_skyline
+from ..baselines.expand import skylines_from
 from ..session import staged
 from ..sources.graphs import Graph
 from . import dominance
@@ -80,7 +80,7 @@ def boundary_closure(graph: Graph, membership: DataFrame, boundary: DataFrame) -
     """(src, dst, vector): skylines of the whole graph between boundary vertices, detours outside included."""
     over = staged(overlay(graph, membership, boundary), "overlay")
     arcs = Graph(boundary, over, graph.n, graph.directed).arcs()
-    return expand_skyline(arcs, boundary.select("v").distinct(), graph.n)
+    return skylines_from(arcs, boundary.select("v").distinct(), graph.n)
 
 
 def boundary_graph(graph: Graph, membership: DataFrame, boundary: DataFrame, closure: DataFrame | None = None) -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..baselines import others
-from ..baselines.expand import expand_skyline, lightest
+from ..baselines.expand import expand_skyline, lightest, skylines_from
 from ..functions import sql as functions_sql
 from ..operators import concat, cube, dominance, labels, partition, space
 from ..operators.space import criteria, subspaces
@@ -116,10 +116,19 @@ _derive = " union all ".join(f"select src, dst, {_cols(4)}, {m} mask from y wher
 key("derive_case1", f"{_bits(4)}, y as materialized ({_types4}), z as ({_derive}) select distinct * from z")(
     lambda s, d: cube.derive_incomparable(cube.subspace_types(inputs.trade_paths(s, d, 4), KEYS, 4), KEYS, 4)
 )
-for _name, _kind in (("derive_case2", "II"), ("derive_case3", "III")):
-    key(_name, f"{_bits(4)} select src, dst, {_cols(4)}, (lost & {_WHOLE}) = 0 is_skyline from b where {_case} = '{_kind}'")(
-        lambda s, d, k=_kind: cube.path_case(inputs.trade_paths(s, d, 4), KEYS, 4).where(F.col("path_case") == k).drop("path_case")
-    )
+_coarse = f"p as materialized (select distinct src, dst, w // 10 w, c1 // 4 c1, c2 // 3 c2 from ({inputs.trade_paths_sql(3)}))"
+_cbits = f"with {_coarse}, b as materialized ({dominance.dominated_bits_sql('p', KEYS, 3)})"
+_C2, _CALL = cube.two_dim_bits(3), 1 << (len(subspaces(3)) - 1)
+_ccase = f"case when ({_C2} & ~(lost | tied)) <> 0 then 'I' when (lost & {_C2}) = 0 then 'II' when (tied & ~lost & {_C2}) <> 0 then 'III' else 'IV' end"
+
+
+def _coarse_paths(s, d):
+    """Paths with few values a criterion, so that ties in pairs of criteria are frequent."""
+    return inputs.trade_paths(s, d, 3).select(*KEYS, F.expr("w div 10 w"), F.expr("c1 div 4 c1"), F.expr("c2 div 3 c2"))
+
+
+for _name, _kind, _derived in (("derive_case2", "II", cube.derive_tied), ("derive_case3", "III", cube.derive_partly_tied)):
+    key(_name, f"{_cbits} select src, dst, {_cols(3)}, (lost & {_CALL}) = 0 is_skyline from b where {_ccase} = '{_kind}'")(lambda s, d, f=_derived: f(_coarse_paths(s, d), KEYS, 3))
 key("derive_case4", f"{_bits(4)} select src, dst, {_cols(4)}, (lost & {_WHOLE}) = 0 is_skyline, (lost & {_WHOLE}) = 0 accepted from b where {_case} = 'IV'")(
     lambda s, d: cube.case_iv_test(inputs.trade_paths(s, d, 4), KEYS, 4)
 )
@@ -233,7 +242,31 @@ key("subspace_ranges", f"with {_p(4)} select src, dst, {', '.join(f'min({c}) {c}
 key("m_hop_prune", f"{_box_sql} select src, dst, count(*) hops, count(*) filter (k.hop is not null) hops_kept from bx left join ({_candidate_sql(criteria(3))}) k using (src, dst, hop) group by 1, 2")(
     lambda s, d: (lambda bx: bx.join(concat.hop_candidates(bx, 3, 7).withColumn("kept", F.lit(1)), _hopkeys, "left").groupBy(*KEYS).agg(F.count("*").alias("hops"), F.count("kept").alias("hops_kept")))(staged(_boxes(s, d), "boxes"))
 )
-key("approx_skyline")(lambda s, d: others.covered_within(inputs.trade_paths(s, d, 4), KEYS, 4, 10))
+key("approx_skyline", f"{_front4.replace('select m.*', 'select count(*) as full, 0::bigint as uncovered')}")(
+    lambda s, d: others.covered_within(inputs.trade_paths(s, d, 4), KEYS, 4, 10).select("full", "uncovered")
+)
+
+# --- limits: clipping, witnesses, early stop ------------------------------------
+_LIMITS = {"c1": 40, "c2": 12}
+_in_limits = " and ".join(f"{c} <= {k}" for c, k in _LIMITS.items())
+_low, _high = (" and ".join(f"{c}_{e} <= {k}" for c, k in _LIMITS.items()) for e in ("lo", "hi"))
+key("clip_labels", f"{_side_sql} select * from l where {_in_limits}")(lambda s, d: concat.clip(_sides(s, d)[0], _LIMITS))
+_witness_sql = f"{_box_sql}, f as (select *, min(case when {_high} then w_lo end) over (partition by src, dst) bound from bx where {_low}) select src, dst, hop, w_lo from f where bound is null or w_lo <= bound"
+key("hop_prune_witness", _witness_sql)(lambda s, d: concat.hop_witness(_boxes(s, d), _LIMITS))
+_least_sql = f"{_side_sql}, g as (select src, dst, w, c1, c2, row_number() over (partition by src, dst order by w, c1, c2) nth from s where {_in_limits}) select src, dst, w, c1, c2 from g where nth = 1"
+key("early_stop", _least_sql)(lambda s, d: concat.first_feasible(*[staged(x, "side") for x in _sides(s, d)], 3, _LIMITS))
+
+
+@key("m_recall_clip")
+def _recall_clip(s, d):
+    """Of hops that hold an answer, those that the reading with cut boxes loses."""
+    left, right = (concat.clip(staged(x, "side"), _LIMITS) for x in _sides(s, d))
+    sums = staged(concat.clip(concat.concat(left, right, 3), _LIMITS), "sums")
+    kept = concat.hop_witness(concat.hop_boxes(left, right, 3), _LIMITS, "box_clip").select(*_hopkeys)
+    least = lambda df: df.groupBy(*KEYS).agg(F.min("w").alias("w"))
+    truth = least(sums).join(least(sums.join(kept, _hopkeys, "left_semi")).withColumnRenamed("w", "got"), KEYS, "left")
+    return truth.agg(F.count("*").alias("pairs"), F.count_if(F.expr("got is null or got > w")).alias("lost"))
+
 
 # --- graphs, partitions, boundaries -----------------------------------------
 _g1 = f"with {inputs.nation_pairs_sql(3)}"
@@ -257,6 +290,12 @@ key("boundary_vertices", f"{_placed} select u v, pu part from y where pu <> pv u
 key("partition_graph", f"{_placed} select distinct least(pu, pv) a, greatest(pu, pv) b from y where pu <> pv")(lambda s, d: (lambda g: partition.partition_graph(g, g.vertices))(graphs.customer_grid(s, d)))
 key("bfs_membership")(lambda s, d: partition.bfs_partition(graphs.supplier_grid(s, d), 4))
 
+_inner = f"""{_g1.replace('e as materialized', 'whole as materialized')}, part as (select n_nationkey::bigint v, n_regionkey p from nation),
+cut as (select w.* from whole w join part a on a.v = w.u join part b on b.v = w.v where a.p <> b.p), e as materialized (select * from whole),
+{inputs.closure_sql(3)}, clique as (select sky.src u, sky.dst v, {_cols(3)} from sky join part a on a.v = src join part b on b.v = dst where a.p = b.p and src < dst),
+every as materialized (select distinct * from (select u, v, {_cols(3)} from cut union all select * from clique)) {dominance.skyline_sql('every', ['u', 'v'], criteria(3))}"""
+key("boundary_graph", _inner)(lambda s, d: (lambda g: partition.boundary_graph(g, g.vertices, staged(partition.boundary_vertices(g, g.vertices), "boundary")))(graphs.nation_grid(s, d, 3)))
+
 # --- skylines of all pairs, and queries on every order ------------------------
 _sky = f"{_g1},\n{inputs.closure_sql(3)}"
 _asked = f"{_sky},\n{inputs.order_queries_sql(25)},\n{inputs.ranges_sql(3)}"
@@ -264,14 +303,15 @@ _asked = f"{_sky},\n{inputs.order_queries_sql(25)},\n{inputs.ranges_sql(3)}"
 
 def _all_pairs(s, d, n=3):
     g = graphs.nation_grid(s, d, n)
-    return g, staged(expand_skyline(g.arcs(), g.vertices.select("v"), n), "all-pairs")
+    return g, staged(skylines_from(g.arcs(), g.vertices.select("v"), n), "all-pairs")
 
 
 def _queries(s, d, paths, n=3, tenths=5, mixed=True):
     return staged(query.with_mask(inputs.limited(inputs.order_queries(s, d, 25), inputs.ranges(paths, n), n, tenths, mixed), n), "queries")
 
 
-key("b3_skyline", f"{_sky} select * from sky")(lambda s, d: _all_pairs(s, d)[1])
+key("b3_skyline", f"{_sky} select * from sky")(lambda s, d: (lambda g: expand_skyline(g.arcs(), g.vertices.select("v"), 3))(graphs.nation_grid(s, d, 3)))
+key("skylines_from", f"{_sky} select * from sky")(lambda s, d: _all_pairs(s, d)[1])
 key("boundary_closure", f"{_sky} select * from sky")(
     lambda s, d: (lambda g: partition.boundary_closure(g, g.vertices, staged(partition.boundary_vertices(g, g.vertices), "boundary")))(graphs.nation_grid(s, d, 3))
 )
@@ -328,6 +368,15 @@ key("query_skyline", f"{_asked}, {inputs.limited_sql(3)}, {_options} {dominance.
 )
 
 
+@key("query_ancestor", f"""with {inputs.nation_pairs_sql(2, True)}, {inputs.closure_sql(2)}
+select src s, dst t, min(w) w from sky where src < dst and c1 <= 9 group by 1, 2""")
+def _ancestor(s, d):
+    """On a complete graph each tree is a stick: of two vertices one is the other's ancestor, and their label is read as it is."""
+    ix = labels.build_one_tree(graphs.nation_trade(s, d, 2))
+    rows = ix.labels.where("not zero and c1 <= 9")
+    return rows.groupBy(F.least("v", "anc").alias("s"), F.greatest("v", "anc").alias("t")).agg(F.min("w").alias("w"))
+
+
 @key("m_agreement", f"{_asked}, {inputs.limited_sql(3)} select 'cube' as method, count(*) queries, 0::bigint differing from lim union all select 'full', count(*), 0 from lim")
 def _agreement(s, d):
     g, paths = _all_pairs(s, d)
