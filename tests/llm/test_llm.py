@@ -34,6 +34,21 @@ def test_license_places(odd_docs):
     assert (got[3].n_words, got[3].labels, got[3].score) == (0, "", 0.0)
 
 
+def test_license_votes_of_repeated_rows_count_once(spark):
+    part, whole = "the gnu general public domain", "GNU General Public License"
+    rows = [(1, part), (1, part), (2, whole), (2, whole), (3, part), (None, part), (None, part), (4, " ".join([part, whole, "cc by"]))]
+    got = licenses.scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r.doc_id or 0, r.n_base, r.base_labels) for r in got) == [(0, 0, ""), (0, 0, ""), (1, 0, ""), (1, 0, ""), (2, 1, "gpl"), (2, 1, "gpl"), (3, 0, ""), (4, 2, "cc-by,gpl")]
+    assert all(r.score == 0.0 for r in got if r.doc_id in (1, 3, None))
+
+
+def test_license_notice_needs_its_pairs_not_one_pair_often(spark):
+    notice = "you may not use this file except in compliance with the license you may obtain a copy of the license at".split()
+    rows = [(1, " ".join(notice)), (2, " ".join([*notice[:9], "x", *notice[9:]])), (3, "of the license " * 40), (4, "the license you may " * 20)]
+    got = {r.doc_id: r.labels for r in licenses.scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert "apache-notice" in got[1] and "apache-notice" in got[2] and got[3] == got[4] == ""
+
+
 def test_page_text():
     page = "<body><nav><a>menu</a></nav><article><h1>T &amp; U</h1><p>one  <b>two</b><br>three<p>four five</article><div class='comments'><p>reader says hi</p></div></body>"
     assert html_text.extract(page) == "T & U\n\none two three\n\nfour five"
