@@ -146,21 +146,34 @@ def start(share: np.ndarray, classes: Classes, seed: int = 3) -> Parameters:
     return p
 
 
+def _cuts(ids: np.ndarray) -> np.ndarray:
+    """Where runs of equal ids begin."""
+    return np.flatnonzero(np.concatenate([[True], ids[1:] != ids[:-1]]))
+
+
+def _runs(rows: np.ndarray, cuts: np.ndarray) -> np.ndarray:
+    """Sums of the runs of rows that begin at ``cuts``."""
+    total = np.cumsum(rows, axis=0, dtype=np.float64)[np.concatenate([cuts[1:], [len(rows)]]) - 1]
+    total[1:] -= total[:-1].copy()
+    return total
+
+
+def _order(ids: np.ndarray, n: int) -> np.ndarray:
+    return np.argsort(ids.astype(np.uint16) if n <= 1 << 16 else ids, kind="stable")
+
+
 class Trainer:
-    """Noise-contrastive updates with per-parameter step sizes."""
+    """Noise-contrastive updates with per-parameter step sizes, in single precision."""
 
     def __init__(self, first: Parameters, share: np.ndarray, classes: Classes, seed: int):
         self.n, self.width, self.groups = classes.n, classes.width, classes.groups
-        self.p = Parameters(first.x.copy(), self.n)
+        self.p = Parameters(first.x.astype(np.float32), self.n)
         self.rng = np.random.default_rng(seed)
         of_group = classes.by_group(share)
         self.group_cumulative, self.cumulative = np.cumsum(of_group), np.concatenate([[0], np.cumsum(share)])
-        self.group_offset = np.log(NOISE * of_group)
-        self.offset = np.log(INNER * share / of_group[np.arange(self.n) // self.width])
-        self.seen, self.touched = np.full_like(first.x, 1e-3), np.zeros(len(first.x))
-
-    def _sum_by(self, ids: np.ndarray, rows: np.ndarray, n: int) -> np.ndarray:
-        return np.stack([np.bincount(ids, rows[:, d], n) for d in range(rows.shape[1])], axis=1)
+        self.group_offset = np.log(NOISE * of_group).astype(np.float32)
+        self.offset = np.log(INNER * share / of_group[np.arange(self.n) // self.width]).astype(np.float32)
+        self.seen, self.touched = np.full_like(self.p.x, 1e-3), np.zeros(len(first.x))
 
     def _inner_noise(self) -> np.ndarray:
         """(groups, INNER) classes of each group, by their shares."""
@@ -170,39 +183,57 @@ class Trainer:
         return np.clip(np.searchsorted(self.cumulative, at, "right") - 1, low, high - 1).T
 
     def batch(self, before2: np.ndarray, before1: np.ndarray, target: np.ndarray) -> None:
-        k, group, inner = len(target), target // self.width, self._inner_noise()
-        # Only the rows of classes that the batch meets: its cost does not grow with the vocabulary.
-        met, at = np.unique(np.concatenate([before2, before1, target, inner.ravel()]), return_inverse=True)
-        before2, before1, target, inner = at[:k], at[k : 2 * k], at[2 * k : 3 * k], at[3 * k :].reshape(inner.shape)
+        k, inner = len(target), self._inner_noise()
+        # Only the rows of classes that the batch meets are moved.
+        every = np.concatenate([before2, before1, target, inner.ravel()])
+        here, place = np.zeros(self.n, bool), np.empty(self.n, np.int64)
+        here[every] = True
+        met = np.flatnonzero(here)
+        place[met] = np.arange(len(met))
+        order = _order(target, self.n)  # by class, and so by group
+        before2, before1, target = before2[order], before1[order], target[order]
+        group = target // self.width
+        at_group, at_class = _cuts(group), _cuts(target)
+        before2, before1, target, inner = place[before2], place[before1], place[target], place[inner]
         rows, n, offset = np.concatenate([met, np.arange(self.n, len(self.p.x))]), len(met), self.offset[met]
         p = Parameters(self.p.x[rows], n)
         one, two = p.r[before1], p.r[before2]
-        context = one @ p.near + two @ p.far
-        up = lambda s: 1 / (1 + np.exp(np.clip(s, -30, 30)))
+        context = np.ones((k, DIM + 1), np.float32)  # with a one for the bias
+        context[:, :DIM] = one @ p.near + two @ p.far
+        bare = context[:, :DIM]
+        up = lambda s: 1 / (1 + np.exp(np.clip(s, -30, 30, out=s), out=s))
         g = np.zeros_like(p.x)
         parts = Parameters(g, n)
 
         noise = np.minimum(np.searchsorted(self.group_cumulative, self.rng.random(NOISE) * self.group_cumulative[-1]), self.groups - 1)
-        true = up(np.einsum("ij,ij->i", context, p.group[group]) + p.group_b[group] - self.group_offset[group])
-        false = -up(-(context @ p.group[noise].T + (p.group_b[noise] - self.group_offset[noise])))
-        pull = true[:, None] * p.group[group] + false @ p.group[noise]
-        parts.group[:] += self._sum_by(group, true[:, None] * context, self.groups)
-        parts.group_b[:] += np.bincount(group, true, self.groups)
-        np.add.at(parts.group, noise, false.T @ context)
-        np.add.at(parts.group_b, noise, false.sum(axis=0))
-
-        true = up(np.einsum("ij,ij->i", context, p.q[target]) + p.b[target] - offset[target])
-        pull += true[:, None] * p.q[target]
-        parts.q[:] += self._sum_by(target, true[:, None] * context, n)
-        parts.b[:] += np.bincount(target, true, n)
-        for drawn in inner.T:
-            ids = drawn[group]
-            false = -up(-(np.einsum("ij,ij->i", context, p.q[ids]) + p.b[ids] - offset[ids]))
-            pull += false[:, None] * p.q[ids]
-            parts.q[drawn] += self._sum_by(group, false[:, None] * context, self.groups)  # a class lies in one group
-            parts.b[drawn] += np.bincount(group, false, self.groups)
-
-        parts.r[:] += self._sum_by(before1, pull @ p.near.T, n) + self._sum_by(before2, pull @ p.far.T, n)
+        vectors, own = p.group[noise], p.group[group]
+        true = up(np.einsum("ij,ij->i", bare, own) + (p.group_b - self.group_offset)[group])
+        false = -up(-(bare @ vectors.T + (p.group_b[noise] - self.group_offset[noise])))
+        pull = true[:, None] * own + false @ vectors
+        sums, met_groups = np.add.reduceat(true[:, None] * context, at_group), group[at_group]
+        parts.group[met_groups], parts.group_b[met_groups] = sums[:, :DIM], sums[:, DIM]
+        sums = false.T @ context
+        np.add.at(parts.group, noise, sums[:, :DIM])
+        np.add.at(parts.group_b, noise, sums[:, DIM])
+
+        own = p.q[target]
+        true = up(np.einsum("ij,ij->i", bare, own) + (p.b - offset)[target])
+        pull += true[:, None] * own
+        sums, met_classes = _runs(true[:, None] * context, at_class), target[at_class]
+        parts.q[met_classes], parts.b[met_classes] = sums[:, :DIM], sums[:, DIM]
+        vectors = p.q[inner][group]  # (tokens, INNER, DIM)
+        false = -up(-(np.einsum("tid,td->ti", vectors, bare) + (p.b - offset)[inner][group]))
+        pull += np.einsum("ti,tid->td", false, vectors)
+        sums = np.stack([false[i:j].T @ context[i:j] for i, j in zip(at_group, [*at_group[1:], k], strict=True)])
+        for i, drawn in enumerate(inner[met_groups].T):  # a class lies in one group
+            parts.q[drawn] += sums[:, i, :DIM]
+            parts.b[drawn] += sums[:, i, DIM]
+
+        before = np.concatenate([before1, before2])
+        order = _order(before, n)
+        before = before[order]
+        at = _cuts(before)
+        parts.r[before[at]] = _runs(np.concatenate([pull @ p.near.T, pull @ p.far.T])[order], at)
         parts.near[:], parts.far[:] = one.T @ pull / k, two.T @ pull / k
         seen = self.seen[rows] + g * g
         self.seen[rows], self.p.x[rows] = seen, p.x + RATE * g / np.sqrt(seen)
@@ -268,7 +299,7 @@ class Scorer:
         group = now // self.width
         s = np.einsum("ij,ij->i", context, self.group[group] + self.q[now]) + self.group_b[group] + self.b[now]
         s -= self._log_sums(context, self.group, self.group_b)
-        order = np.argsort(group, kind="stable")
+        order = np.argsort(group.astype(np.uint16) if self.groups <= 1 << 16 else group, kind="stable")
         cuts = np.searchsorted(group[order], np.arange(self.groups + 1))
         for g in range(self.groups):
             if cuts[g] < cuts[g + 1]:
