@@ -13,8 +13,10 @@ feed in a role becomes backslash n; ``parse`` undoes it. The loss mask is a
 list of [start, stop) places of the assistant's texts in the output.
 
 Edge cases: null roles and texts count as empty; a null tree id is a tree of
-its own; an unknown parent makes its child a root; repeated (tree, node)
-rows are numbered apart by ``chains``; an empty table gives no conversation.
+its own; an unknown parent makes its child a root; ``chains`` numbers repeated
+rows apart, and of nodes given more than once with one (tree, node) the least
+(parent, role, text) counts; nodes that answer each other in a circle raise a
+ValueError; an empty table gives no conversation.
 
 Scale: joins are keyed by (tree, node), so a hot tree spreads; pointers are
 staged once a round in the shared scratch folder. One conversation is one
@@ -90,7 +92,8 @@ def _pointers(nodes: DataFrame) -> list[DataFrame]:
     level = common.staged(rooted.select("tree_id", "node_id", F.col("pn").alias("anc"), F.lit(0).alias("depth").cast("long"), F.coalesce("score", F.lit(0.0)).alias("total")), "pointers")
     level = common.staged(level.withColumn("depth", F.when(F.col("anc").isNull(), 0).otherwise(1).cast("long")), "pointers")
     levels = [level]
-    for _ in range(64):
+    # A path has no more nodes than the table, so after as many doublings every pointer has met its root.
+    for _ in range(level.count().bit_length() + 1):
         if level.where("anc is not null").isEmpty():
             return levels
         up = level.select(F.col("tree_id").alias("ut"), F.col("node_id").alias("un"), F.col("anc").alias("ua"), F.col("depth").alias("ud"), F.col("total").alias("us"))
@@ -120,8 +123,15 @@ def best_paths(nodes: DataFrame, keep: int = 1) -> DataFrame:
     return path.join(depth, path["tree_id"].eqNullSafe(depth["dt"]) & (path["node_id"] == depth["dn"])).select("tree_id", "leaf", "branch_rank", "depth", "node_id")
 
 
-def format_trees(nodes: DataFrame, keep: int = 1) -> DataFrame:
-    """One row per chosen path: tree_id, branch_rank, formatted, mask."""
+def single(nodes: DataFrame) -> DataFrame:
+    """One row a (tree, node): the least by parent, role, text and score."""
+    rest = ["parent_id", "role", "text", "score"]
+    return nodes.groupBy("tree_id", "node_id").agg(F.min(F.struct(*rest)).alias("one")).select("tree_id", "node_id", *[F.col(f"one.{c}").alias(c) for c in rest])
+
+
+def format_trees(nodes: DataFrame, keep: int = 1, repeated: bool = True) -> DataFrame:
+    """One row per chosen path: tree_id, branch_rank, formatted, mask. ``repeated``: a (tree, node) may come more than once."""
+    nodes = common.staged(single(nodes), "nodes") if repeated else nodes
     path = best_paths(nodes, keep)
     said = nodes.select(F.col("tree_id").alias("st"), F.col("node_id").alias("sn"), F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     turns = path.join(said, path["tree_id"].eqNullSafe(said["st"]) & (path["node_id"] == said["sn"]))
@@ -158,7 +168,7 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = common.load(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     extra = spark.createDataFrame([(-7, 0, "user", "</s>[INST] ok [/INST]"), (-7, 1, "assistant", "</s>[INST] ok [/INST]")], "conv_id long, turn long, role string, text string")
     nodes = common.staged(chains(rows.unionByName(extra), "conv_id", "turn"), "turns")
-    return digest(format_trees(nodes), "conv_id")
+    return digest(format_trees(nodes, repeated=False), "conv_id")
 
 
 def sql() -> str:

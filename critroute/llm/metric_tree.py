@@ -154,16 +154,23 @@ def nearest_by_product(rows: DataFrame, is_query, k: int = TOP, scale: int = SCA
 
     def searched(queries: DataFrame) -> DataFrame:
         """Queries (query_id, v, shard, limit) against the trees of their shards."""
-        keyed = queries.select("query_id", "v", "limit", "shard", block.alias("block"))
-        copies = tree.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+        keyed = common.staged(queries.select("query_id", "v", "limit", "shard", block.alias("block")), "mtree-asked")
+        asking = keyed.select(F.col("shard").alias("_shard"), F.col("block").alias("_block")).distinct()
+        copies = tree.join(asking, F.col("shard") == F.col("_shard")).select(*tree.columns, F.col("_block").alias("block"))  # pages go to blocks that ask for them
         return copies.groupBy("shard", "block").cogroup(keyed.groupBy("shard", "block")).applyInPandas(look, found_shape)
 
-    least = F.lit(-float(2**52))
+    least = F.lit(float("-inf"))
     home = common.staged(searched(asked.withColumn("limit", least)), "mtree-home")
     bound = home.groupBy("query_id").agg(F.count("*").alias("n"), F.min("score").alias("low"))
     bound = bound.select("query_id", F.when(F.col("n") >= k, F.col("low").cast("double")).otherwise(least).alias("limit"))
     others = asked.distinct().join(bound, "query_id", "left").withColumn("limit", F.coalesce("limit", least))
+    # A shard is asked only if its root's ball reaches within the distance of the bound.
+    roots = tree.where("node = 0").select(F.col("shard").alias("other"), "center", "radius")
+    gap = F.zip_with("center", "v", lambda c, x: c - F.coalesce(x, F.lit(0.0)))
+    away = F.sqrt(F.aggregate(gap, F.lit(0.0), lambda s, x: s + x * x))
+    reach = F.sqrt(F.greatest(F.lit(0.0), F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x) + F.lit(level) - 2 * F.col("limit"))) + F.lit(1e-6)
     others = others.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(max(shards - 1, 0))))).where("other <> shard")
+    others = others.join(roots, "other").where(away - F.col("radius") <= reach)
     away = searched(others.select("query_id", "v", "limit", F.col("other").alias("shard")))
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id", "from_shard")
     ranked = home.dropDuplicates().unionByName(away).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)

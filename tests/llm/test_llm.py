@@ -81,6 +81,18 @@ def test_reply_trees_take_the_best_branch(spark):
     assert [chat.parse(r.formatted) for r in got] == [[("user", "q"), ("assistant", "good"), ("user", "thanks")]]
 
 
+def test_reply_trees_with_circles_and_repeated_nodes(spark):
+    shape = "tree_id long, node_id long, parent_id long, role string, text string, score double"
+    circle = spark.createDataFrame([(1, 1, 2, "user", "a", 0.0), (1, 2, 1, "assistant", "b", 0.0)], shape)
+    with pytest.raises(ValueError, match="cycle"):
+        chat.format_trees(circle)
+    twice = [(1, 1, None, "user", "q", 0.0), (1, 1, None, "user", "q", 0.0), (1, 2, 1, "assistant", "b", 1.0), (1, 2, 1, "assistant", "a", 1.0)]
+    got = chat.format_trees(spark.createDataFrame(twice, shape)).collect()
+    assert [chat.parse(r.formatted) for r in got] == [[("user", "q"), ("assistant", "a")]]
+    clash = spark.createDataFrame(twice[::2], shape).withColumn("anc", F.lit("x")).withColumn("turns", F.lit(1))
+    assert len(chat.format_trees(clash).collect()) == 1 and chat.format_trees(spark.createDataFrame([], shape)).count() == 0
+
+
 def test_near_groups_match_brute_force(odd_docs):
     got = {(r.doc_id, r.n_shingles): r for r in near_text.near_groups(odd_docs).collect()}
     by_id = {k[0]: v for k, v in got.items()}
@@ -232,12 +244,27 @@ def test_vectors_match_brute_force(spark):
     got = {r.vec_id: r for r in cover_tree.near_groups(table).collect()}
     assert all(got[i].n_links == near[i].sum() - 1 for i in range(220))
     assert got[300].n_links == 0 and got[302].kept and len(got) == 223
+    top = metric_tree.nearest_by_product(table, F.col("vec_id") % 50 == 0).collect()
+    ints = {**dict(enumerate(np.floor(256 * x).astype(int))), 301: np.zeros(6, int)}
+    for q in (0, 50, 100, 150, 200):
+        want = sorted(((-int(ints[q] @ v), i) for i, v in ints.items() if i != q))[:5]
+        assert [(-r.score, r.vec_id) for r in sorted(top, key=lambda r: r["rank"]) if r.query_id == q] == want
+
+
+def test_top_products_with_ties_shards_and_very_low_scores(spark, monkeypatch):
+    monkeypatch.setattr(metric_tree, "SHARD_ROWS", 16)
+    rng = np.random.default_rng(2)
+    x = rng.integers(-2, 3, size=(120, 3)).astype(float)
+    x[50] = [-(2.0**20)] * 3
+    x[:5] = [2.0**20] * 3
+    table = spark.createDataFrame([(i, v.tolist(), "a", 1) for i, v in enumerate(x)], "vec_id long, embedding array<double>, shard string, score int")
     ints = np.floor(256 * x).astype(int)
-    top = metric_tree.nearest_by_product(table, F.col("vec_id") % 50 == 0)
-    for q in (50, 200):
-        want = sorted(((-int(ints[q] @ ints[i]), i) for i in range(220) if i != q))[:5]
-        if 301 not in [r.vec_id for r in top.collect()]:
-            assert [(-r.score, r.vec_id) for r in top.where(F.col("query_id") == q).orderBy("rank").collect()] == want
+    got = metric_tree.nearest_by_product(table.where("vec_id < 5 or vec_id = 50"), F.col("vec_id") == 50).collect()
+    assert [(r.vec_id, r.score) for r in sorted(got, key=lambda r: r["rank"])] == [(i, int(ints[50] @ ints[i])) for i in range(5)]
+    got = metric_tree.nearest_by_product(table, F.col("vec_id") % 50 == 0).collect()
+    for q in (0, 50, 100):
+        want = sorted((-int(ints[q] @ ints[i]), i) for i in range(120) if i != q)[:5]
+        assert [(-r.score, r.vec_id) for r in sorted(got, key=lambda r: r["rank"]) if r.query_id == q] == want
 
 
 def test_empty_tables(spark):
