@@ -47,7 +47,7 @@ from . import common
 DIM = 16
 #: Words with a class of their own: so many times the root of the vocabulary, and LEAST at least.
 SPREAD, LEAST = 4, 511
-HEAD = 20_000
+HEAD = 60_000
 BATCH, NOISE, RATE = 4096, 48, 0.05
 #: Noise classes that a batch draws in each group.
 INNER = 4
@@ -94,7 +94,7 @@ def word_counts(docs: DataFrame) -> DataFrame:
 class Classes:
     """How words are dealt over classes, and classes over groups."""
 
-    of: dict[bytes, int]  # words with a class of their own
+    of: dict[bytes, int]  # classes of the most frequent words: those with one of their own, and any further
     own: int
 
     @property
@@ -208,7 +208,10 @@ class Trainer:
         noise = np.minimum(np.searchsorted(self.group_cumulative, self.rng.random(NOISE) * self.group_cumulative[-1]), self.groups - 1)
         vectors, own = p.group[noise], p.group[group]
         true = up(np.einsum("ij,ij->i", bare, own) + (p.group_b - self.group_offset)[group])
-        false = -up(-(bare @ vectors.T + (p.group_b[noise] - self.group_offset[noise])))
+        false = context @ np.column_stack([-vectors, self.group_offset[noise] - p.group_b[noise]]).T
+        np.exp(np.clip(false, -30, 30, out=false), out=false)
+        false += 1
+        np.divide(-1, false, out=false)
         pull = true[:, None] * own + false @ vectors
         sums, met_groups = np.add.reduceat(true[:, None] * context, at_group), group[at_group]
         parts.group[met_groups], parts.group_b[met_groups] = sums[:, :DIM], sums[:, DIM]
@@ -285,13 +288,22 @@ class Scorer:
 
     @staticmethod
     def _log_sums(context: np.ndarray, q: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Logarithms of the summed exponentials of ``context @ q.T + b``."""
         out = np.empty(len(context), np.float32)
+        wide = np.column_stack([q, b]).T
+        reach = np.sqrt((q * q).sum(axis=1)).max() if len(q) else 0.0
         for i in range(0, len(context), 4096):
-            s = context[i : i + 4096] @ q.T
-            s += b
-            top = s.max(axis=1)
-            s -= top[:, None]
-            out[i : i + 4096] = np.log(np.exp(s, out=s).sum(axis=1)) + top
+            c = np.ones((len(context[i : i + 4096]), q.shape[1] + 1), np.float32)
+            c[:, :-1] = context[i : i + 4096]
+            s = c @ wide
+            # Exponentials stay within single precision if no product can be large.
+            safe = reach * np.sqrt((c * c).sum(axis=1)).max() + np.abs(b).max() < 60
+            if safe:
+                out[i : i + 4096] = np.log(np.exp(s, out=s).sum(axis=1))
+            else:
+                top = s.max(axis=1)
+                s -= top[:, None]
+                out[i : i + 4096] = np.log(np.exp(s, out=s).sum(axis=1)) + top
         return out
 
     def log10(self, before2: np.ndarray, before1: np.ndarray, now: np.ndarray) -> np.ndarray:
@@ -317,17 +329,18 @@ def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
     n_all, n_words = totals["n"], totals["v"]
     own = own_words(n_words)
     head = counts.orderBy(F.desc("c"), "word").limit(max(HEAD, own)).collect()  # as many rows as words travel
-    classes = Classes({bytes(r["word"]): i for i, r in enumerate(head[:own])}, own)
     known = {bytes(r["word"]): r["c"] for r in head}
+    single = {w: i for i, w in enumerate(list(known)[:own])}
+    classes = Classes({w: own + zlib.crc32(w) % own for w in known} | single, own)
     hashed = np.zeros(own)  # counts + 1 of the words in each hashed class; one further place is for the unseen
     n_hashed = np.zeros(own)
     for r in counts.groupBy(F.pmod(F.crc32("word"), F.lit(own)).alias("k")).agg(F.sum("c").alias("n"), F.count("*").alias("v")).collect():  # one row a class
         hashed[r["k"]], n_hashed[r["k"]] = r["n"], r["v"]
-    for w in classes.of:
+    for w in single:
         hashed[zlib.crc32(w) % own] -= known[w]
         n_hashed[zlib.crc32(w) % own] -= 1
     share = np.full(classes.n, 1.0)
-    share[: len(classes.of)] += [known[w] for w in classes.of]
+    share[: len(single)] += [known[w] for w in single]
     share[own:] += hashed
     share /= share.sum()
     log_mass = np.concatenate([np.zeros(own), np.log10(hashed + n_hashed + 1)])
@@ -339,7 +352,7 @@ def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
 
         context = TaskContext.get()
         row = (context.partitionId() if context else 0) << 33
-        logs, of = {w: math.log10(c + 1) for w, c in known.items()}, classes.of
+        logs = {w: (x := math.log10(c + 1), 0.0 if w in single else x) for w, c in known.items()}  # in the base; within the class
         for whole in batches:
             for at in range(0, whole.num_rows, 1000):
                 batch = whole.slice(at, 1000)
@@ -350,15 +363,14 @@ def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
                     all_ids.append(classes.ids(words))
                     n_head, log_head, in_class = 0, 0.0, 0.0
                     for w, n in Counter([*words, END]).items():
-                        x = logs.get(w)
-                        if x is None:
+                        found = logs.get(w)
+                        if found is None:
                             words_flat.append(w)
                             n_flat.append(n)
                         else:
                             n_head += n
-                            log_head += n * x
-                            if w not in of:
-                                in_class += n * x
+                            log_head += n * found[0]
+                            in_class += n * found[1]
                     ends.append(len(words_flat))
                     for column, value in zip(rows, (row, len(words) + 1, n_head, log_head, in_class), strict=True):
                         column.append(value)
