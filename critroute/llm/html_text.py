@@ -21,8 +21,9 @@ from __future__ import annotations
 import html
 import math
 import re
-from collections import defaultdict
+from collections import Counter, defaultdict
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -82,21 +83,32 @@ def _kind(name: str, tag: str, inside: str | None) -> str | None:
     return found
 
 
+class _Open(NamedTuple):
+    """An open element, with what holds inside it."""
+
+    name: str
+    around: str | None  # the kind of surroundings
+    block: str  # the nearest element that is not inline
+    linked: bool
+    article: bool
+    paragraph: int  # place among the open elements of the paragraph that a block would end
+
+
 def tokens(page: str) -> Iterator[tuple[str, str, str, bool]]:
     """(sort, kind, text, starts a block): sort is "tag" or "text"; kind is a tag name or the element kind of the text."""
-    open_: list[tuple[str, str | None]] = []  # name, kind of surroundings that holds inside
+    open_ = [_Open("", None, "", False, False, -1)]
+    named: Counter[str] = Counter()  # how many of a name are open
     fresh, at, n = True, 0, len(page)
 
-    def here() -> tuple[str, str | None]:
-        return open_[-1] if open_ else ("", None)
+    def cut(length: int) -> None:
+        while len(open_) > length:
+            named[open_.pop().name] -= 1
 
     def said(raw: str) -> Iterator[tuple[str, str, str, bool]]:
         nonlocal fresh
         if raw:
-            name, around = here()
-            block = next((x for x, _ in reversed(open_) if x not in INLINE), "")
-            linked = any(x == "a" for x, _ in open_)
-            yield "text", around or ("link" if linked else block or "page"), html.unescape(raw), fresh
+            top = open_[-1]
+            yield "text", top.around or ("link" if top.linked else top.block or "page"), html.unescape(raw), fresh
             fresh = False
 
     while at < n:
@@ -116,9 +128,10 @@ def tokens(page: str) -> Iterator[tuple[str, str, str, bool]]:
         if name not in INLINE:
             fresh = True
         if tag.startswith("</"):
-            if any(x == name for x, _ in open_):
-                while open_.pop()[0] != name:
-                    pass
+            if named[name]:
+                while open_[-1].name != name:
+                    cut(len(open_) - 1)
+                cut(len(open_) - 1)
             yield "tag", name, "", False
             continue
         yield "tag", name, " " if name == "br" else "", False
@@ -132,15 +145,16 @@ def tokens(page: str) -> Iterator[tuple[str, str, str, bool]]:
             continue
         if name in VOID or tag.endswith("/>"):
             continue
-        if name in _CLOSES_P and any(x == "p" for x, _ in open_):
-            outer = max(i for i, (x, _) in enumerate(open_) if x == "p")
-            if all(x in INLINE or x == "p" for x, _ in open_[outer:]):
-                del open_[outer:]
-        if name in ("li", "dt", "dd", "tr", "td", "th", "option") and here()[0] == name:
-            open_.pop()
-        inside = "article" if any(x in ("article", "main") for x, _ in open_) else None
-        around = None if name in ("article", "main") else here()[1]
-        open_.append((name, around or _kind(name, tag, inside)))
+        if name in _CLOSES_P and open_[-1].paragraph > 0:
+            cut(open_[-1].paragraph)
+        if name in ("li", "dt", "dd", "tr", "td", "th", "option") and open_[-1].name == name:
+            cut(len(open_) - 1)
+        top, inline = open_[-1], name in INLINE
+        around = None if name in ("article", "main") else top.around
+        around = around or _kind(name, tag, "article" if top.article else None)
+        paragraph = len(open_) if name == "p" else top.paragraph if inline else -1
+        open_.append(_Open(name, around, top.block if inline else name, top.linked or name == "a", top.article or name in ("article", "main"), paragraph))
+        named[name] += 1
 
 
 # Labelled pages: own examples; of each, the words in double braces are content.

@@ -3,6 +3,8 @@
 import collections
 import random
 import re
+import time
+import zlib
 
 import numpy as np
 import pyarrow as pa
@@ -55,6 +57,76 @@ def test_page_text():
     assert html_text.extract(None) == "" and html_text.extract("<p>") == ""
 
 
+def test_best_run_matches_brute_force():
+    rng = random.Random(8)
+    for _ in range(300):
+        x = [rng.choice([-1.0, -0.5, 0.25, 0.5, 2.0]) for _ in range(rng.randint(0, 14))]
+        i, j = html_text.best_run(x)
+        assert sum(x[i:j]) == max([0.0, *[sum(x[a:b]) for a in range(len(x)) for b in range(a + 1, len(x) + 1)]])
+        assert i == j == 0 or x[i] >= 0 and x[j - 1] > 0
+
+
+def test_long_pages_of_unclosed_elements_take_linear_time():
+    began = time.process_time()
+    text = html_text.extract("<div>some words here " * 30_000)
+    assert text.count("some words here") == 30_000 and time.process_time() - began < 20
+
+
+def test_page_table_with_odd_rows(spark):
+    rows = [(1, "u", None, 1), (1, "u", None, 1), (None, None, "<p>one two</p>", 2), (3, "u", "", 3)]
+    table = spark.createDataFrame(rows, "page_id long, url string, html string, n_chars int")
+    got = sorted(((r.page_id or 0), r.text, r.n_chars) for r in html_text.extract_pages(table).collect())
+    assert got == [(0, "one two", 7), (1, "", 0), (1, "", 0), (3, "", 0)]
+    assert html_text.extract_pages(table.limit(0)).count() == 0
+
+
+@pytest.fixture(scope="module")
+def corpus(spark, tmp_path_factory):
+    """A folder of documents and labels: good and junk texts, copies, nulls and a long text."""
+    rng, where = random.Random(6), str(tmp_path_factory.mktemp("corpus"))
+    good = [f"word{i}" for i in range(300)]
+    rows, labels = [], []
+    for i in range(120):
+        junk = i % 4 == 3
+        text = " ".join(["click here buy now"] * 12) + f" {i}" if junk else " ".join(rng.choice(good) for _ in range(60))
+        rows.append((i, text, "en", f"s{i % 3}", len(text)))
+        labels.append((i, 0 if junk else 1, 0))
+    rows += [(200, rows[0][1], "en", "s0", 1), (201, rows[1][1] + " more", "en", "s1", 1), (202, None, None, None, None), (203, " ".join(rng.choice(good) for _ in range(9000)), "en", "s2", 9)]
+    spark.createDataFrame(rows, DOCS).write.parquet(f"{where}/documents.parquet")
+    spark.createDataFrame(labels, "doc_id long, quality int, toxic int").write.parquet(f"{where}/labels.parquet")
+    return where
+
+
+def test_pipeline_stages(spark, corpus):
+    import corpus_pipeline as pipeline
+
+    assert [n for n, _ in pipeline.STAGES] == ["quality classifier", "near-duplicates", "source mixing", "best-fit packing"]
+    docs, labels = common.load(spark, corpus, "documents"), common.load(spark, corpus, "labels")
+    stage = dict(pipeline.STAGES)
+    good = common.staged(stage["quality classifier"](spark, docs, corpus), "test")
+    scores = {r.doc_id: r.score for r in quality.scored(docs, labels).collect()}
+    ids = lambda df: sorted(r.doc_id for r in df.select("doc_id").collect())
+    assert good.columns == docs.columns and ids(good) == sorted(i for i, s in scores.items() if s >= quality.THRESHOLD)
+    assert all(scores[i] >= quality.THRESHOLD for i in range(120) if i % 4 != 3)
+    one = common.staged(stage["near-duplicates"](spark, good, corpus), "test")
+    texts = {r.doc_id: (r.text or "").lower().split() for r in good.collect()}
+    sets = {i: {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set() for i, w in texts.items()}
+    low = {i: i for i in sets}
+    for _ in sets:
+        low = {i: min(low[k] for k in sets if k == i or 100 * len(sets[i] & sets[k]) >= 75 * len(sets[i] | sets[k]) > 0) for i in sets}
+    assert one.columns == docs.columns and ids(one) == sorted(i for i in sets if low[i] == i)
+    mixed = common.staged(stage["source mixing"](spark, one, corpus), "test")
+    drawn = collections.Counter(ids(mixing.replicate(one)))
+    whole = {r.doc_id: tuple(r) for r in one.collect()}
+    assert mixed.columns == docs.columns and collections.Counter(ids(mixed)) == drawn and all(tuple(r) == whole[r.doc_id] for r in mixed.collect())
+    packed = stage["best-fit packing"](spark, mixed, corpus).collect()
+    encode, length = packing.Encoder(packing.tokenizer_paths()), collections.Counter()
+    for r in packed:
+        length[r.doc_id] += r.length
+    assert length == collections.Counter({i: n * (len(encode(whole[i][1] or "")) + 1) for i, n in drawn.items()})
+    assert sorted((r.doc_id, r.piece, r.length) for r in pipeline.run(spark, corpus).collect()) == sorted((r.doc_id, r.piece, r.length) for r in packed)
+
+
 @pytest.mark.parametrize("opening", ["div class='layout with-sidebar'", "section id='discussion'", "div class='content legal-news'", "div class='no-ads'"])
 def test_page_wrappers_are_no_surroundings(opening):
     name = opening.split()[0]
@@ -163,6 +235,18 @@ def test_packing_is_gapless_and_exact(odd_docs):
     assert encode("<|endoftext|>") == [50256]
 
 
+def test_pieces_hold_the_ids_of_their_documents(odd_docs):
+    encode, rows = packing.Encoder(packing.tokenizer_paths()), packing.pack_documents(odd_docs, 64).collect()
+    expected = collections.Counter()
+    for r in odd_docs.collect():
+        ids = np.array([*encode(r.text or ""), 0], dtype="<u4")
+        cut = (len(ids) - 1) % 64 + 1 if len(ids) > 64 else len(ids)
+        starts = [0, *range(cut, len(ids), 64)]
+        for i, (a, b) in enumerate(zip(starts, [*starts[1:], len(ids)], strict=True)):
+            expected[r.doc_id, i, a, b - a, zlib.crc32(ids[a:b].tobytes())] += 1
+    assert collections.Counter((r.doc_id, r.piece, r.start, r.length, r.ids_crc32) for r in rows) == expected
+
+
 def test_plan_uses_every_piece():
     rng = np.random.default_rng(0)
     counts = collections.Counter(rng.integers(1, 101, 500).tolist())
