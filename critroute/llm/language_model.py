@@ -47,7 +47,7 @@ from . import common
 DIM = 16
 #: Words with a class of their own: so many times the root of the vocabulary, and LEAST at least.
 SPREAD, LEAST = 4, 511
-HEAD = 60_000
+HEAD = 20_000
 BATCH, NOISE, RATE = 4096, 48, 0.05
 #: Noise classes that a batch draws in each group.
 INNER = 4
