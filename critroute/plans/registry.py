@@ -353,7 +353,7 @@ key("query_directed", _answers)(_route("cube", False, True))
 key("b1_query", _answers)(_route("full"))
 key("b2_query", _answers)(_route("multi"))
 key("b3_query", _answers)(lambda s, d: (lambda p: query.route_from_paths(p, _queries(s, d, p), 3))(_all_pairs(s, d)[1]))
-key("b4_ranked")(lambda s, d: (lambda gp: others.ranked_route(gp[0], _queries(s, d, gp[1])).drop("looked"))(_all_pairs(s, d)))
+key("b4_ranked", _answers)(lambda s, d: (lambda gp: others.ranked_route(gp[0], _queries(s, d, gp[1])).drop("looked"))(_all_pairs(s, d)))
 key("b5_hierarchy", _answers)(lambda s, d: (lambda gp: others.hierarchy_route(labels.build_one_tree(gp[0], mode="full", block=0), _queries(s, d, gp[1])))(_all_pairs(s, d)))
 _fixed_sql = f"{_sky},\n{inputs.order_queries_sql(25)}, lim as (select qid, s, t, 14::bigint k1, 20::bigint k2 from od), {inputs.answers_sql(3)}"
 key("query_fixed", _fixed_sql)(lambda s, d: (lambda g: query.route_fixed(labels.build_index(g), inputs.order_queries(s, d, 25), {1: 14, 2: 20}))(graphs.nation_grid(s, d, 3)))
