@@ -53,7 +53,7 @@ def _shape(names: list[str]) -> str:
     return "kind string, tree_id int, mask int, v long, rank int, parent long, depth int, bag array<long>, ancestors array<long>, anc long, dir string, " + ", ".join(f"{c} long" for c in names) + ", cuboids long, sums long, after_block long, hops long, hops_kept long, height int, width int"
 
 
-def _tree_rows(pdf: pd.DataFrame, n: int, directed: bool, mode: str, block: int, prune: bool) -> pd.DataFrame:
+def _tree_rows(pdf: pd.DataFrame, n: int, directed: bool, mode: str, block: int, prune: bool, order: str = "min_degree") -> pd.DataFrame:
     """Tree, label and cost rows of one group of edges (mark 0), vertices (1) and boundary vertices (2)."""
     names = criteria(n)
     tree_id = int(pdf.tree_id.iloc[0])
@@ -67,7 +67,7 @@ def _tree_rows(pdf: pd.DataFrame, n: int, directed: bool, mode: str, block: int,
         on = np.array([mask >> i & 1 for i in range(n)], np.int64)
         paths = kernels.PathSets.of(e.u, e.v, vectors * on, directed, vertices)
         # The cube's build keeps entropy blocks and prunes hops; the others concatenate plainly.
-        t = kernels.eliminate(paths, last, block if mode == "cube" else 0)
+        t = kernels.eliminate(paths, last, block if mode == "cube" else 0, kernels.spread_order(paths.near) if order == "spread" else None)
         labels = kernels.assign_labels(t, directed, block if mode == "cube" else 0, prune and mode == "cube")
         rank = {v: i for i, v in enumerate(t.order)}
         base = {"tree_id": tree_id, "mask": mask}
@@ -92,12 +92,12 @@ def _tree_rows(pdf: pd.DataFrame, n: int, directed: bool, mode: str, block: int,
     return out[[f.split(" ")[0] for f in _shape(names).split(", ")]]
 
 
-def _built(edges: DataFrame, marks: DataFrame, graph: Graph, mode: str, block: int, prune: bool) -> DataFrame:
+def _built(edges: DataFrame, marks: DataFrame, graph: Graph, mode: str, block: int, prune: bool, order: str = "min_degree") -> DataFrame:
     n, directed, names = graph.n, graph.directed, graph.names
     rows = edges.select("tree_id", "u", "v", *names, F.lit(0).alias("mark"))
     zero = [F.lit(0).cast("long").alias(c) for c in names]
     both = rows.unionByName(marks.select("tree_id", F.col("v").alias("u"), "v", *zero, "mark"))
-    return both.groupBy("tree_id").applyInPandas(lambda pdf: _tree_rows(pdf, n, directed, mode, block, prune), _shape(names))
+    return both.groupBy("tree_id").applyInPandas(lambda pdf: _tree_rows(pdf, n, directed, mode, block, prune, order), _shape(names))
 
 
 def _index(rows: DataFrame, membership: DataFrame, boundary: DataFrame | None, graph: Graph, mode: str) -> Index:
@@ -114,12 +114,15 @@ def _index(rows: DataFrame, membership: DataFrame, boundary: DataFrame | None, g
     )
 
 
-def build_one_tree(graph: Graph, mode: str = "cube", block: int = BLOCK, prune: bool = True) -> Index:
-    """One tree over the whole graph: for graphs that fit a task, and for the directed variant."""
+def build_one_tree(graph: Graph, mode: str = "cube", block: int = BLOCK, prune: bool = True, order: str = "min_degree") -> Index:
+    """One tree over the whole graph: for graphs that fit a task, and for the directed variant.
+
+    ``order``: vertices go by least degree, or ``spread`` out over the graph.
+    """
     edges = graph.edges.withColumn("tree_id", F.lit(0))
     marks = graph.vertices.select(F.lit(0).alias("tree_id"), "v", F.lit(1).alias("mark"))
     membership = staged(graph.vertices.select("v", F.lit(0).alias("part")), "membership")
-    return _index(_built(edges, marks, graph, mode, block, prune), membership, None, graph, mode)
+    return _index(_built(edges, marks, graph, mode, block, prune, order), membership, None, graph, mode)
 
 
 def build_index(graph: Graph, membership: DataFrame | None = None, mode: str = "cube", block: int = BLOCK, prune: bool = True) -> Index:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+import time
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -331,7 +333,7 @@ def _bands(s, d):
 
 _grid_sql = ", ".join(f"{inputs.limited_sql(3, r, False).replace('lim as', f'lim{r} as')}" for r in (1, 3, 5, 7, 9))
 key("constraint_grid", f"{_asked}, {_grid_sql} " + " union all ".join(f"select {r} tenths, * from lim{r}" for r in (1, 3, 5, 7, 9)))(
-    lambda s, d: (lambda p: __import__("functools").reduce(DataFrame.unionByName, [inputs.limited(inputs.order_queries(s, d, 25), inputs.ranges(p, 3), 3, r, False).select(F.lit(r).alias("tenths"), "*") for r in (1, 3, 5, 7, 9)]))(_all_pairs(s, d)[1])
+    lambda s, d: (lambda p: functools.reduce(DataFrame.unionByName, [inputs.limited(inputs.order_queries(s, d, 25), inputs.ranges(p, 3), 3, r, False).select(F.lit(r).alias("tenths"), "*") for r in (1, 3, 5, 7, 9)]))(_all_pairs(s, d)[1])
 )
 _answers = f"{_asked}, {inputs.limited_sql(3)}, {inputs.answers_sql(3)}"
 
@@ -402,6 +404,47 @@ def index_measures(ix: labels.Index) -> DataFrame:
 
 for _m in ("cube", "full", "multi"):
     key(f"m_index_{_m}")(lambda s, d, m=_m: index_measures(labels.build_index(graphs.supplier_grid(s, d, 3), mode=m)))
+
+
+def _one_tree(s, d, n: int, **options) -> tuple[labels.Index, float]:
+    """An index of the nation grid, and the seconds that it took."""
+    g = graphs.nation_grid(s, d, n)
+    g = graphs.Graph(g.vertices, staged(g.edges, "grid"), n)
+    began = time.perf_counter()
+    ix = labels.build_one_tree(g, **options)
+    return ix, time.perf_counter() - began
+
+
+def _compared(parts: list[DataFrame]) -> DataFrame:
+    return functools.reduce(DataFrame.unionByName, parts)
+
+
+key("query_spread", _answers)(lambda s, d: (lambda gp: query.route(labels.build_one_tree(gp[0], order="spread"), _queries(s, d, gp[1])))(_all_pairs(s, d)))
+
+
+@key("w1_index_grid")
+def _w1(s, d):
+    """Size, shape and build seconds of the three label indices by the number of criteria."""
+    parts = []
+    for n in (2, 3, 4):
+        for mode in ("cube", "full", "multi"):
+            ix, took = _one_tree(s, d, n, mode=mode)
+            parts.append(index_measures(ix).withColumn("seconds", F.lit(round(took, 3))).select(F.lit(n).alias("n"), F.lit(mode).alias("method"), "measure", "value", "seconds"))
+    return _compared(parts)
+
+
+@key("w6_orders_grid")
+def _w6(s, d):
+    """Shape and size of the index by the order of contraction."""
+    return _compared([index_measures(_one_tree(s, d, 3, order=o)[0]).select(F.lit(o).alias("order"), "measure", "value") for o in ("min_degree", "spread")])
+
+
+@key("w7_block_and_pruning_grid")
+def _w7(s, d):
+    """Sums and hops of a build by the size of the entropy block, with and without pruned hops."""
+    return _compared([index_measures(_one_tree(s, d, 4, block=k, prune=p)[0]).select(F.lit(k).alias("block"), F.lit(p).alias("pruned"), "measure", "value") for k in (0, 8, 32) for p in (False, True)])
+
+
 key("m_index_directed")(lambda s, d: index_measures(labels.build_one_tree(graphs.event_flow(s, d))))
 key("elim_tree")(lambda s, d: labels.build_one_tree(graphs.nation_grid(s, d, 3)).tree.select("v", "rank", "parent", "depth", F.concat_ws(",", F.transform("bag", lambda x: x.cast("string"))).alias("bag")))
 key("stick_complete", "select 25::bigint as height, 24::bigint as parents")(
