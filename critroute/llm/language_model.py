@@ -31,11 +31,13 @@ construction. A token's score costs the fourth root of the vocabulary.
 
 from __future__ import annotations
 
+import functools
 import math
 import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import compress
 
 import numpy as np
 import pyarrow as pa
@@ -90,13 +92,37 @@ def word_counts(docs: DataFrame) -> DataFrame:
     return parts.groupBy("word").agg(F.sum("n").alias("c"))
 
 
+class Places(dict):
+    """Places of the frequent words; any other word gets, past them, the place of its hashed class."""
+
+    def __init__(self, words: list[bytes], own: int):
+        super().__init__(zip(words, range(len(words)), strict=True))
+        self.past, self.own = len(words) + own, own
+
+    def __missing__(self, word: bytes) -> int:
+        return self.past + zlib.crc32(word) % self.own
+
+
 @dataclass(frozen=True)
 class Classes:
     """How words are dealt over classes, and classes over groups."""
 
-    of: dict[bytes, int]  # classes of the most frequent words: those with one of their own, and any further
+    head: list[bytes]  # the most frequent words: those with a class of their own, and any further
     own: int
 
+    @functools.cached_property
+    def places(self) -> Places:
+        return Places(self.head, self.own)
+
+    @functools.cached_property
+    def of_place(self) -> np.ndarray:
+        """Classes by place: the frequent words', then each class itself."""
+        of_head = [i if i < self.own else self.own + zlib.crc32(w) % self.own for i, w in enumerate(self.head)]
+        return np.array([*of_head, *range(self.n)], np.int32)
+
+    def __getstate__(self) -> dict:
+        return {"head": self.head, "own": self.own}  # tables are made anew where they are used
+
     @property
     def n(self) -> int:
         return 2 * self.own
@@ -109,11 +135,14 @@ class Classes:
     def groups(self) -> int:
         return -(-self.n // self.width)
 
+    def at(self, words: list[bytes]) -> np.ndarray:
+        """Places of the words and of the end."""
+        return np.fromiter(map(self.places.__getitem__, [*words, END]), np.int32, len(words) + 1)
+
     def ids(self, words: list[bytes]) -> np.ndarray:
         """Two end classes, then the classes of the words and of the end."""
-        get, own, crc = self.of.get, self.own, zlib.crc32
-        end = get(END, own + crc(END) % own)
-        return np.array([end, end, *[own + crc(w) % own if (i := get(w)) is None else i for w in words], end], np.int32)
+        got = self.of_place[self.at(words)]
+        return np.concatenate([got[-1:], got[-1:], got])
 
     def by_group(self, x: np.ndarray) -> np.ndarray:
         return np.add.reduceat(x, np.arange(0, self.n, self.width))
@@ -151,13 +180,6 @@ def _cuts(ids: np.ndarray) -> np.ndarray:
     return np.flatnonzero(np.concatenate([[True], ids[1:] != ids[:-1]]))
 
 
-def _runs(rows: np.ndarray, cuts: np.ndarray) -> np.ndarray:
-    """Sums of the runs of rows that begin at ``cuts``."""
-    total = np.cumsum(rows, axis=0, dtype=np.float64)[np.concatenate([cuts[1:], [len(rows)]]) - 1]
-    total[1:] -= total[:-1].copy()
-    return total
-
-
 def _order(ids: np.ndarray, n: int) -> np.ndarray:
     return np.argsort(ids.astype(np.uint16) if n <= 1 << 16 else ids, kind="stable")
 
@@ -222,21 +244,26 @@ class Trainer:
         own = p.q[target]
         true = up(np.einsum("ij,ij->i", bare, own) + (p.b - offset)[target])
         pull += true[:, None] * own
-        sums, met_classes = _runs(true[:, None] * context, at_class), target[at_class]
+        sums, met_classes = np.add.reduceat(true[:, None] * context, at_class), target[at_class]
         parts.q[met_classes], parts.b[met_classes] = sums[:, :DIM], sums[:, DIM]
-        vectors = p.q[inner][group]  # (tokens, INNER, DIM)
-        false = -up(-(np.einsum("tid,td->ti", vectors, bare) + (p.b - offset)[inner][group]))
-        pull += np.einsum("ti,tid->td", false, vectors)
-        sums = np.stack([false[i:j].T @ context[i:j] for i, j in zip(at_group, [*at_group[1:], k], strict=True)])
+        vectors, biases = p.q[inner[met_groups]], (p.b - offset)[inner[met_groups]]  # of the groups met
+        spans = [slice(i, j) for i, j in zip(at_group, [*at_group[1:], k], strict=True)]
+        false = np.repeat(-biases, np.diff([*at_group, k]), axis=0)
+        for span, v in zip(spans, vectors, strict=True):
+            false[span] -= bare[span] @ v.T
+        false = -up(false)
+        for span, v in zip(spans, vectors, strict=True):
+            pull[span] += false[span] @ v
+        sums = np.stack([false[span].T @ context[span] for span in spans])
         for i, drawn in enumerate(inner[met_groups].T):  # a class lies in one group
             parts.q[drawn] += sums[:, i, :DIM]
             parts.b[drawn] += sums[:, i, DIM]
 
-        before = np.concatenate([before1, before2])
-        order = _order(before, n)
-        before = before[order]
-        at = _cuts(before)
-        parts.r[before[at]] = _runs(np.concatenate([pull @ p.near.T, pull @ p.far.T])[order], at)
+        for before, image in ((before1, p.near), (before2, p.far)):
+            order = _order(before, n)
+            before = before[order]
+            at = _cuts(before)
+            parts.r[before[at]] += np.add.reduceat(pull[order], at) @ image.T
         parts.near[:], parts.far[:] = one.T @ pull / k, two.T @ pull / k
         seen = self.seen[rows] + g * g
         self.seen[rows], self.p.x[rows] = seen, p.x + RATE * g / np.sqrt(seen)
@@ -307,17 +334,20 @@ class Scorer:
         return out
 
     def log10(self, before2: np.ndarray, before1: np.ndarray, now: np.ndarray) -> np.ndarray:
-        context = self.one[before1] + self.two[before2]
         group = now // self.width
+        order = _order(group, self.groups)
+        group, now = group[order], now[order]
+        context = self.one[before1[order]] + self.two[before2[order]]
         s = np.einsum("ij,ij->i", context, self.group[group] + self.q[now]) + self.group_b[group] + self.b[now]
         s -= self._log_sums(context, self.group, self.group_b)
-        order = np.argsort(group.astype(np.uint16) if self.groups <= 1 << 16 else group, kind="stable")
-        cuts = np.searchsorted(group[order], np.arange(self.groups + 1))
+        cuts = np.searchsorted(group, np.arange(self.groups + 1))
         for g in range(self.groups):
-            if cuts[g] < cuts[g + 1]:
-                k, low = order[cuts[g] : cuts[g + 1]], g * self.width
-                s[k] -= self._log_sums(context[k], self.q[low : low + self.width], self.b[low : low + self.width])
-        return s.astype(np.float64) / math.log(10)
+            i, j, low = cuts[g], cuts[g + 1], g * self.width
+            if i < j:
+                s[i:j] -= self._log_sums(context[i:j], self.q[low : low + self.width], self.b[low : low + self.width])
+        out = np.empty(len(s))
+        out[order] = s
+        return out / math.log(10)
 
 
 def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
@@ -331,7 +361,7 @@ def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
     head = counts.orderBy(F.desc("c"), "word").limit(max(HEAD, own)).collect()  # as many rows as words travel
     known = {bytes(r["word"]): r["c"] for r in head}
     single = {w: i for i, w in enumerate(list(known)[:own])}
-    classes = Classes({w: own + zlib.crc32(w) % own for w in known} | single, own)
+    classes = Classes(list(known), own)
     hashed = np.zeros(own)  # counts + 1 of the words in each hashed class; one further place is for the unseen
     n_hashed = np.zeros(own)
     for r in counts.groupBy(F.pmod(F.crc32("word"), F.lit(own)).alias("k")).agg(F.sum("c").alias("n"), F.count("*").alias("v")).collect():  # one row a class
@@ -352,32 +382,34 @@ def scores(docs: DataFrame, modulus: int = 7, held: int = 2) -> DataFrame:
 
         context = TaskContext.get()
         row = (context.partitionId() if context else 0) << 33
-        logs = {w: (x := math.log10(c + 1), 0.0 if w in single else x) for w, c in known.items()}  # in the base; within the class
+        c = np.log10(np.array([*known.values()], np.float64) + 1)
+        log_c = np.concatenate([c, np.zeros(classes.n)])  # by place: in the base
+        in_class = np.where(np.arange(len(log_c)) < own, 0, log_c)  # within the class
         for whole in batches:
             for at in range(0, whole.num_rows, 1000):
                 batch = whole.slice(at, 1000)
-                rows: list[list] = [[] for _ in range(5)]
-                words_flat, n_flat, ends, all_ids = [], [], [0], []
+                words_flat, n_flat, ends, places = [], [], [0], []
                 for t in _texts(batch):
                     words = tokens(t)
-                    all_ids.append(classes.ids(words))
-                    n_head, log_head, in_class = 0, 0.0, 0.0
-                    for w, n in Counter([*words, END]).items():
-                        found = logs.get(w)
-                        if found is None:
-                            words_flat.append(w)
-                            n_flat.append(n)
-                        else:
-                            n_head += n
-                            log_head += n * found[0]
-                            in_class += n * found[1]
+                    places.append(classes.at(words))
+                    rare = Counter(compress(words, (places[-1] >= len(known)).tolist()))
+                    if places[-1][-1] >= len(known):
+                        rare[END] += 1
+                    words_flat += rare
+                    n_flat += rare.values()
                     ends.append(len(words_flat))
-                    for column, value in zip(rows, (row, len(words) + 1, n_head, log_head, in_class), strict=True):
-                        column.append(value)
-                    row += 1
-                two, one, now = (np.concatenate(x) for x in ([a[:-2] for a in all_ids], [a[1:-1] for a in all_ids], [a[2:] for a in all_ids]))
-                starts = np.concatenate([[0], np.cumsum(rows[1])[:-1]])
-                rows[4] = np.add.reduceat(scorer.log10(two, one, now) - log_mass[now], starts) + rows[4]
+                n_tokens = np.array([len(p) for p in places])
+                flat = np.concatenate(places)
+                starts = np.cumsum(n_tokens) - n_tokens
+                now = classes.of_place[flat]
+                end = np.int32(classes.ids([])[-1])
+                one = np.concatenate([[end], now[:-1]]).astype(np.int32)
+                one[starts] = end
+                two = np.concatenate([[end], one[:-1]]).astype(np.int32)
+                two[starts] = end
+                n_head, log_head, score_head = (np.add.reduceat(x, starts) for x in ((flat < len(known)).astype(np.int64), log_c[flat], scorer.log10(two, one, now) - log_mass[now] + in_class[flat]))
+                rows = (np.arange(row, row + len(places)), n_tokens, n_head, log_head, score_head)
+                row += len(places)
                 rare = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.StructArray.from_arrays([pa.array(words_flat, pa.binary()), pa.array(n_flat, pa.int64())], names=["w", "n"]))
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(rows[0], pa.int64()), batch.column("doc_id"), batch.column("held_out"), pa.array(rows[1], pa.int64()), pa.array(rows[2], pa.int64()), pa.array(rows[3], pa.float64()), pa.array(rows[4], pa.float64()), rare],

@@ -293,7 +293,7 @@ def test_language_model_sums_to_one_and_grows():
     n = 40_000
     own = language_model.own_words(n)
     assert language_model.own_words(n) > language_model.own_words(n // 4) > 0 and own > 511
-    classes = language_model.Classes({b"%d" % i: i for i in range(own)}, own)
+    classes = language_model.Classes([b"%d" % i for i in range(own)], own)
     assert len({int(classes.ids([b"rare%d" % i])[2]) for i in range(200)}) > 150
     p = language_model.start(np.full(classes.n, 1 / classes.n), classes)
     p.x[:] += np.random.default_rng(1).normal(0, 0.5, p.x.shape)
@@ -303,7 +303,7 @@ def test_language_model_sums_to_one_and_grows():
 
 
 def test_language_model_tells_contexts_of_rarer_words_apart():
-    classes = language_model.Classes({b"f%d" % i: i for i in range(511)}, 511)
+    classes = language_model.Classes([b"f%d" % i for i in range(511)], 511)
     share = np.full(classes.n, 1 / classes.n)
     own, rng = language_model.Trainer(language_model.start(share, classes), share, classes, 5), random.Random(5)
     for _ in range(60):
