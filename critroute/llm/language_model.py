@@ -265,8 +265,13 @@ class Trainer:
             at = _cuts(before)
             parts.r[before[at]] += np.add.reduceat(pull[order], at) @ image.T
         parts.near[:], parts.far[:] = one.T @ pull / k, two.T @ pull / k
-        seen = self.seen[rows] + g * g
-        self.seen[rows], self.p.x[rows] = seen, p.x + RATE * g / np.sqrt(seen)
+        seen = self.seen[rows]
+        seen += g * g
+        self.seen[rows] = seen
+        g /= np.sqrt(seen, out=seen)
+        g *= RATE
+        p.x += g
+        self.p.x[rows] = p.x
         for ids in (target, before1, before2):
             self.touched[met] += np.bincount(ids, minlength=n)
         self.touched[self.n : -DIM] += np.bincount(group, minlength=self.groups)
@@ -307,46 +312,47 @@ def train(docs: DataFrame, first: Parameters, share: np.ndarray, classes: Classe
 class Scorer:
     """Normalised log10 probabilities of classes."""
 
+    #: Tokens of a product: their scores stay in a core's cache.
+    STEP = 1024
+
     def __init__(self, p: Parameters, classes: Classes):
         single = lambda x: np.ascontiguousarray(x, np.float32)
         self.width, self.groups = classes.width, classes.groups
         self.one, self.two = single(p.r @ p.near), single(p.r @ p.far)
-        self.q, self.b, self.group, self.group_b = single(p.q), single(p.b), single(p.group), single(p.group_b)
-
-    @staticmethod
-    def _log_sums(context: np.ndarray, q: np.ndarray, b: np.ndarray) -> np.ndarray:
-        """Logarithms of the summed exponentials of ``context @ q.T + b``."""
-        out = np.empty(len(context), np.float32)
-        wide = np.column_stack([q, b]).T
-        reach = np.sqrt((q * q).sum(axis=1)).max() if len(q) else 0.0
-        for i in range(0, len(context), 4096):
-            c = np.ones((len(context[i : i + 4096]), q.shape[1] + 1), np.float32)
-            c[:, :-1] = context[i : i + 4096]
-            s = c @ wide
-            # Exponentials stay within single precision if no product can be large.
-            safe = reach * np.sqrt((c * c).sum(axis=1)).max() + np.abs(b).max() < 60
-            if safe:
-                out[i : i + 4096] = np.log(np.exp(s, out=s).sum(axis=1))
-            else:
-                top = s.max(axis=1)
-                s -= top[:, None]
-                out[i : i + 4096] = np.log(np.exp(s, out=s).sum(axis=1)) + top
-        return out
+        self.q, self.group = single(np.column_stack([p.q, p.b])), single(np.column_stack([p.group, p.group_b]))
+
+    def _log_norms(self, s: np.ndarray, safe: bool) -> np.ndarray:
+        """Logarithms of the summed exponentials over all groups plus those over the group's classes; ``s`` is overwritten."""
+        out = np.zeros(len(s), np.float32)
+        for part in (s[:, : self.groups], s[:, self.groups :]):
+            if not safe:
+                top = part.max(axis=1)
+                part -= top[:, None]
+                out += top
+        np.exp(s, out=s)
+        which = np.zeros((s.shape[1], 2), np.float32)
+        which[: self.groups, 0] = which[self.groups :, 1] = 1
+        return out + np.log(s @ which).sum(axis=1)
 
     def log10(self, before2: np.ndarray, before1: np.ndarray, now: np.ndarray) -> np.ndarray:
         group = now // self.width
         order = _order(group, self.groups)
-        group, now = group[order], now[order]
-        context = self.one[before1[order]] + self.two[before2[order]]
-        s = np.einsum("ij,ij->i", context, self.group[group] + self.q[now]) + self.group_b[group] + self.b[now]
-        s -= self._log_sums(context, self.group, self.group_b)
-        cuts = np.searchsorted(group, np.arange(self.groups + 1))
+        cuts = np.searchsorted(group[order], np.arange(self.groups + 1))
+        out = np.empty(len(now))
         for g in range(self.groups):
-            i, j, low = cuts[g], cuts[g + 1], g * self.width
-            if i < j:
-                s[i:j] -= self._log_sums(context[i:j], self.q[low : low + self.width], self.b[low : low + self.width])
-        out = np.empty(len(s))
-        out[order] = s
+            low = g * self.width
+            wide = np.concatenate([self.group, self.q[low : low + self.width]]).T
+            reach, bias = np.sqrt((wide[:-1] ** 2).sum(axis=0)).max(), np.abs(wide[-1]).max()
+            for i in range(cuts[g], cuts[g + 1], self.STEP):
+                k = order[i : min(i + self.STEP, cuts[g + 1])]
+                c = np.ones((len(k), DIM + 1), np.float32)
+                c[:, :-1] = self.one[before1[k]]
+                c[:, :-1] += self.two[before2[k]]
+                s = c @ wide
+                own = s[:, g] + s[np.arange(len(k)), self.groups + now[k] - low]
+                # Exponentials stay within single precision if no product can be large.
+                safe = reach * np.sqrt(np.einsum("ij,ij->i", c, c).max()) + bias < 60
+                out[k] = own - self._log_norms(s, safe)
         return out / math.log(10)
 
 
