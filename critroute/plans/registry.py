@@ -17,11 +17,11 @@ from ..operators.space import criteria, subspaces
 from ..session import staged
 from ..sources import graphs
 from ..streaming import events as event_streams
-from . import inputs, query, relational, surface
+from . import inputs, query, relational, surface, workloads
 
 Query = Callable[[SparkSession, str], DataFrame]
-QUERIES: dict[str, Query] = relational.QUERIES | event_streams.QUERIES | functions_sql.QUERIES | surface.QUERIES
-SQL: dict[str, str] = relational.SQL | event_streams.SQL | functions_sql.SQL | surface.SQL
+QUERIES: dict[str, Query] = relational.QUERIES | event_streams.QUERIES | functions_sql.QUERIES | surface.QUERIES | workloads.QUERIES
+SQL: dict[str, str] = relational.SQL | event_streams.SQL | functions_sql.SQL | surface.SQL | workloads.SQL
 KEYS = ["src", "dst"]
 
 
