@@ -89,6 +89,14 @@ def test_ranked_paths_find_the_canonical_answer(seed):
     assert best[0] == ok[:, 0].min()
 
 
+def test_ranked_paths_settle_ties_by_limited_criteria():
+    paths = kernels.PathSets.of([0, 0], [1, 1], np.array([(5, 1, 9), (5, 3, 2)]), False)
+    best, looked = kernels.ranked_paths(paths, 0, 1, np.array([kernels.FAR, kernels.FAR, 10]), 16)
+    assert best.tolist() == [5, 3, 2] and looked == 2
+    best, _ = kernels.ranked_paths(paths, 0, 1, np.array([kernels.FAR, 10, 10]), 16)
+    assert best.tolist() == [5, 1, 9]
+
+
 def test_complete_graph_is_a_stick():
     us, vs = zip(*itertools.combinations(range(25), 2), strict=True)
     paths = kernels.PathSets.of(us, vs, np.ones((300, 2), np.int64), False)
