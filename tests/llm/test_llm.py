@@ -351,6 +351,33 @@ def test_top_products_with_ties_shards_and_very_low_scores(spark, monkeypatch):
         assert [(-r.score, r.vec_id) for r in sorted(got, key=lambda r: r["rank"]) if r.query_id == q] == want
 
 
+def test_queries_travel_once_a_group_of_shards(spark, monkeypatch):
+    monkeypatch.setattr(metric_tree, "SHARD_ROWS", 8)
+    asked, stage = [], common.staged
+
+    def counted(df, label):
+        table = stage(df, label)
+        if label == "mtree-asked":
+            asked.append(table.count())
+        return table
+
+    monkeypatch.setattr(common, "staged", counted)
+    x = np.random.default_rng(3).normal(size=(1000, 8))
+    rows = [(i, v.tolist()) for i, v in enumerate(x)] + [(7, x[7].tolist()), (1050, x[0].tolist()), (1050, x[0].tolist())]
+    got = metric_tree.nearest_by_product(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id") % 50 == 0).collect()
+    ints = np.floor(256 * np.array([v for _, v in rows])).astype(int)
+    for q in {i for i, _ in rows if i % 50 == 0}:
+        want = sorted((-int(ints[[i for i, _ in rows].index(q)] @ ints[k]), i) for k, (i, _) in enumerate(rows) if i != q)[:5]
+        assert [(-r.score, r.vec_id) for r in sorted(got, key=lambda r: r["rank"]) if r.query_id == q] == want
+    assert max(asked) < 21 * 125 / 4  # 21 queries, at least 125 shards
+
+
+def test_deep_trees_do_not_recurse():
+    x = np.concatenate([2.0 ** -np.arange(1000)[:, None], np.zeros((8000, 1))])
+    nodes = metric_tree.build(np.arange(len(x)), np.hstack([x, np.sqrt(1 - x**2)]))
+    assert sorted(i for n in nodes for i in n["ids"]) == list(range(len(x))) and all(n["parent"] < n["node"] for n in nodes)
+
+
 def test_empty_tables(spark):
     none = spark.createDataFrame([], DOCS)
     for made in (licenses.scan(none), near_text.near_groups(none), packing.pack_documents(none), mixing.replicate(none), language_model.scores(none)):
