@@ -60,3 +60,22 @@ def test_ranked_routes_are_all_settled(spark):
     want = sorted(map(tuple, query.route_from_paths(expand_skyline(g.arcs(), g.vertices.select("v"), 3), queries, 3).collect()), key=lambda r: r[0])
     got = sorted(map(tuple, ranked_route(g, queries, 3).drop("looked").collect()), key=lambda r: r[0])
     assert got == want and {r[-1] for r in got} == {"ok", "infeasible"}
+
+
+def test_shapes_are_those_of_the_indices(spark):
+    rng = np.random.default_rng(8)
+    ends = [(k, x) for k in range(36) for x, ok in ((k + 1, k % 6 < 5), (k + 6, k < 30)) if ok and 17 not in (k, x)]
+    edges = [(u, v, *map(int, rng.integers(1, 9, 2))) for u, v in [*ends, (40, 41), (41, 42)]]
+    vertices = [(k, (k // 6) // 3 * 2 + (k % 6) // 3) for k in range(36)] + [(40, 3), (41, 1), (42, 3)]
+    g = Graph(spark.createDataFrame(vertices, "v long, part int"), spark.createDataFrame(edges, "u long, v long, w long, c1 long"), 2)
+    names = ["tree_id", "v", "rank", "parent", "depth", "bag"]
+    rows = lambda df: sorted(map(str, df.select(*names).collect()))
+    assert rows(labels.index_shape(g)) == rows(labels.build_index(g).tree)
+    assert rows(labels.one_tree_shape(g)) == rows(labels.build_one_tree(g).tree)
+
+
+def test_shape_of_a_grid_takes_no_path_sets():
+    side = 60
+    near = {k: {x for x, ok in ((k + 1, k % side < side - 1), (k - 1, k % side), (k + side, True), (k - side, True)) if ok and 0 <= x < side * side} for k in range(side * side)}
+    rows = kernels.shape(near)
+    assert len(rows) == side * side and sum(p is None for _, _, p, _, _ in rows) == 1
