@@ -107,3 +107,12 @@ def test_complete_graph_is_a_stick():
 def test_boxes_are_tested_in_their_own_space():
     hops = np.array([(1, 1, 10), (1, 10, 1), (10, 1, 1), (5, 5, 5)])
     assert kernels.box_survivors(hops, hops).all()
+
+
+@pytest.mark.parametrize("n", [2, 3, 4])
+def test_skylines_of_all_sizes_are_the_undominated_rows(n):
+    rng = np.random.default_rng(n)
+    for size, high in itertools.product((2, 50, 199, 201, 900), (3, 60, 3000)):
+        v = rng.integers(-2, high, (size, n))
+        distinct = np.unique(v, axis=0)
+        assert np.array_equal(kernels.sky(v), distinct[kernels.undominated(distinct)])
