@@ -316,6 +316,63 @@ def test_language_model_tells_contexts_of_rarer_words_apart():
     assert np.mean(gain) > 0.3
 
 
+def test_language_model_texts_in_bulk_are_cut_like_single_ones():
+    texts = [None, b"", b"  ", b" A b\tA\x0b\n", "\u00c9T\u00c9\u00a0x \u2028y".encode(), b"\xff\xfe Q\x1c\x1fq", b"a" * 70000, b"the The THE end", bytes(range(256))]
+    classes = language_model.Classes([b"a", language_model.END, b"the"], 511)
+    for part in (pa.array(texts, pa.binary()), pa.array([b"x", *texts], pa.binary())[1:]):
+        n, flat, words = language_model.coded(part)
+        words = words.to_pylist()
+        got = [[words[i] for i in x] for x in np.split(flat, np.cumsum(n)[:-1])]
+        assert got == [[*language_model.tokens(t), language_model.END] for t in texts]
+        assert all((x == classes.ids(language_model.tokens(t))).all() for x, t in zip(classes.ids_of_texts(part), texts, strict=True))
+
+
+@pytest.mark.parametrize("spread", [0.3, 3, 12])  # of the vectors: small, medium and such that exponentials overflow
+def test_language_model_scores_by_products_match_brute_force(spread):
+    classes, rng = language_model.Classes([], 511), np.random.default_rng(4)
+    p = language_model.start(np.full(classes.n, 1 / classes.n), classes)
+    p.x[:] += rng.normal(0, spread, p.x.shape)
+    for before in (5, classes.n):  # few classes stand before many tokens, or all
+        two, one, now = rng.integers(0, before, 3000), rng.integers(0, before, 3000), rng.integers(0, classes.n, 3000)
+        c = p.r[one] @ p.near + p.r[two] @ p.far
+        group, inner = c @ p.group.T + p.group_b, c @ p.q.T + p.b
+        of = now // classes.width
+        inner[np.arange(classes.n) // classes.width != of[:, None]] = -np.inf
+        norm = lambda s: s.max(axis=1) + np.log(np.exp(s - s.max(axis=1, keepdims=True)).sum(axis=1))
+        at = np.arange(3000)
+        want = (group[at, of] - norm(group) + inner[at, now] - norm(inner)) / np.log(10)
+        assert language_model.Scorer(p, classes).log10(two, one, now) == pytest.approx(want, rel=1e-4, abs=1e-4 * max(1, spread**3))
+
+
+def test_language_model_batch_matches_steps_token_by_token():
+    dim, classes, rng = language_model.DIM, language_model.Classes([], 511), np.random.default_rng(6)
+    share = rng.dirichlet(np.ones(classes.n))
+    first = language_model.start(share, classes)
+    own, other = (language_model.Trainer(first, share, classes, 5) for _ in range(2))
+    two, one, now = (np.minimum(rng.zipf(1.3, 700), classes.n) - 1 for _ in range(3))
+    own.batch(two, one, now)
+    inner = other._inner_noise()
+    of_group = classes.by_group(share)
+    drawn = np.minimum(np.searchsorted(np.cumsum(of_group), other.rng.random(language_model.NOISE) * of_group.sum()), classes.groups - 1)
+    g = language_model.Parameters(np.zeros_like(first.x), classes.n)
+    for a, b, w in zip(two, one, now, strict=True):
+        c, pull, k = first.r[b] @ first.near + first.r[a] @ first.far, np.zeros(dim), w // classes.width
+        met = [(first.group, first.group_b, g.group, g.group_b, i, i == k and n == 0, language_model.NOISE * of_group[i]) for n, i in enumerate([k, *drawn])]
+        met += [(first.q, first.b, g.q, g.b, i, n == 0, language_model.INNER * share[i] / of_group[k]) for n, i in enumerate([w, *inner[k]])]
+        for x, bias, gx, gb, i, true, noise in met:
+            step = true - 1 / (1 + np.exp(np.log(noise) - x[i] @ c - bias[i]))
+            gx[i] += step * c
+            gb[i] += step
+            pull += step * x[i]
+        g.r[b] += first.near @ pull
+        g.r[a] += first.far @ pull
+        g.near[:] += np.outer(first.r[b], pull) / len(now)
+        g.far[:] += np.outer(first.r[a], pull) / len(now)
+    want = language_model.Parameters(first.x + language_model.RATE * g.x / np.sqrt(1e-3 + g.x**2), classes.n)
+    for name in ("q", "r", "b", "group", "group_b", "near", "far"):
+        assert getattr(own.p, name) == pytest.approx(getattr(want, name), abs=2e-4), name
+
+
 def test_vectors_match_brute_force(spark):
     rng = np.random.default_rng(1)
     x = rng.normal(size=(220, 6))
