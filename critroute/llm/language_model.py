@@ -57,8 +57,8 @@ BATCH, NOISE, RATE = 4096, 48, 0.05
 INNER = 4
 #: Distinct words that a counting task holds before it passes them on.
 HOLD = 400_000
-#: Texts that are cut into tokens at once.
-TEXTS = 1000
+#: Texts that are cut into tokens at once, and about how many bytes of them.
+TEXTS, BYTES = 1000, 16 << 20
 #: The end token: no word is empty.
 END = b""
 
@@ -70,7 +70,7 @@ def tokens(text: bytes | None) -> list[bytes]:
 
 def coded(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
     """Tokens of each text, all tokens as places in the list of distinct ones, and that list; ``texts`` are binary."""
-    bare = pc.ascii_trim_whitespace(pc.ascii_lower(pc.fill_null(texts, b"").view(pa.string())))  # none of these looks beyond a byte
+    bare = pc.ascii_trim_whitespace(pc.ascii_lower(pc.fill_null(texts.cast(pa.binary()), b"").view(pa.string())))  # none of these looks beyond a byte
     # A blank behind its last word makes an empty piece there, which is the end; an empty text is such a piece already.
     blank = pc.if_else(pc.equal(pc.binary_length(bare), 0), "", " ")
     pieces = pc.ascii_split_whitespace(pc.binary_join_element_wise(bare, blank, ""))
@@ -80,8 +80,12 @@ def coded(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
 
 def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for at in range(0, batch.num_rows, TEXTS):
-            yield batch.slice(at, TEXTS)
+        sizes, at = np.cumsum(pc.fill_null(pc.binary_length(batch.column("text")), 0).to_numpy()), 0
+        while at < batch.num_rows:
+            fit = np.searchsorted(sizes, BYTES + (sizes[at - 1] if at else 0), "right")
+            end = min(at + TEXTS, max(at + 1, int(fit)))  # a longer text comes alone
+            yield batch.slice(at, end - at)
+            at = end
 
 
 def word_counts(docs: DataFrame) -> DataFrame:
@@ -244,7 +248,7 @@ class Trainer:
     """Noise-contrastive updates with per-parameter step sizes, in single precision."""
 
     #: Tokens of one group that are multiplied at once with the vectors of that group; tokens whose scores stay in a core's cache.
-    RUN, STEP = 32, 1024
+    RUN, STEP = 32, 512
 
     def __init__(self, first: Parameters, share: np.ndarray, classes: Classes, seed: int):
         self.n, self.width, self.groups = classes.n, classes.width, classes.groups
@@ -256,7 +260,7 @@ class Trainer:
         self.group_offset = np.log(NOISE * of_group).astype(np.float32)
         self.offset = np.log(INNER * share / of_group[np.arange(self.n) // self.width]).astype(np.float32)
         self.touched = np.zeros(len(first.x))
-        self.cells = np.arange(4 * BATCH * DIM).reshape(-1, DIM)
+        self.cells = np.arange(max(4, 1 + INNER) * BATCH * DIM).reshape(-1, DIM)
 
     @property
     def p(self) -> Parameters:

@@ -327,6 +327,15 @@ def test_language_model_texts_in_bulk_are_cut_like_single_ones():
         assert all((x == classes.ids(language_model.tokens(t))).all() for x, t in zip(classes.ids_of_texts(part), texts, strict=True))
 
 
+def test_language_model_slices_keep_every_text(monkeypatch):
+    monkeypatch.setattr(language_model, "TEXTS", 3)
+    monkeypatch.setattr(language_model, "BYTES", 10)
+    texts = [b"a" * n for n in (4, 4, 4, 50, 0, 0, 0, 0, 10, 1)] + [None]
+    got = list(language_model._slices(iter([pa.record_batch([pa.array(texts, pa.binary())], names=["text"]), pa.record_batch([pa.array([], pa.binary())], names=["text"])])))
+    assert [t for b in got for t in b.column("text").to_pylist()] == texts
+    assert all(b.num_rows == 1 or b.num_rows <= 3 and sum(len(t or b"") for t in b.column("text").to_pylist()) <= 10 for b in got)
+
+
 @pytest.mark.parametrize("spread", [0.3, 3, 12])  # of the vectors: small, medium and such that exponentials overflow
 def test_language_model_scores_by_products_match_brute_force(spread):
     classes, rng = language_model.Classes([], 511), np.random.default_rng(4)
