@@ -126,3 +126,21 @@ def test_closure_within_partitions_is_that_part_of_the_closure(spark, directed):
     assert any(r[:2] == (0, 35) for r in want)
     for shipped in (partition.SHIPPED, 0):
         assert sorted(map(tuple, partition.boundary_closure(g, g.vertices, boundary, True, shipped).collect())) == want
+
+
+def _group(side, mask):
+    us, vs, c = _grid(side, side, 5)
+    rows = [(0, u, v, *x, 0, mask) for u, v, x in zip(us, vs, c.tolist(), strict=True)] + [(0, k, k, 0, 0, 0, 1, mask) for k in range(side * side)]
+    return labels.pd.DataFrame(rows, columns=["tree_id", "u", "v", "w", "c1", "c2", "mark", "mask"])
+
+
+def test_full_labels_of_branches_are_left_to_their_own_tasks():
+    whole = labels._tree_rows(_group(6, 7), 3, False, "full", 0, False)
+    upper = labels._tree_rows(_group(6, 7), 3, False, "full", 0, False, split=0)
+    work = upper[upper["kind"] == "work"]
+    parts = [labels._branch_rows(w, {"tree_id": 0, "mask": 7}, 3, False, "full", 0, False) for w in work.work]
+    rows = lambda df: sorted(map(tuple, df[df["kind"] == "label"][["v", "anc", "w", "c1", "c2"]].to_numpy().tolist()))
+    cost = lambda df: df[df["kind"] == "cost"][["sums", "after_block", "hops", "hops_kept"]].sum().tolist()
+    assert len(parts) > 1 and len(rows(upper)) < len(rows(whole))
+    every = labels.pd.concat([upper, *parts])
+    assert rows(every) == rows(whole) and cost(every) == cost(whole)
