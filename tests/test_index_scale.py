@@ -144,3 +144,10 @@ def test_full_labels_of_branches_are_left_to_their_own_tasks():
     assert len(parts) > 1 and len(rows(upper)) < len(rows(whole))
     every = labels.pd.concat([upper, *parts])
     assert rows(every) == rows(whole) and cost(every) == cost(whole)
+
+
+def test_each_subspace_is_a_tree_of_its_own():
+    found = {m: labels._tree_rows(_group(4, m), 3, False, "multi", 0, False) for m in (1, 6)}
+    for m, rows in found.items():
+        assert set(rows["mask"]) == {m} and (rows["kind"] == "tree").sum() == 16
+    assert found[1][found[1]["kind"] == "label"][["c1", "c2"]].to_numpy().max() == 0
